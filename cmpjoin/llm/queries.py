@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bottom_k, bpe_backtrack, telephony, token_files
+from . import bottom_k, bpe_backtrack, line_blocks, mixing, redirects, telephony, token_files
 from .shared import table
 
 
@@ -14,6 +14,18 @@ def vocabulary_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+#: The rules that op2 judges by.
+RULES = [redirects.Rule("com/", True), redirects.Rule("example.com/en/", False), redirects.Rule("www.example.com/en/", True), redirects.Rule("net/es/", False), redirects.Rule("net/fr/", False)]
+
+
+def op2_redirect_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return redirects.judge(table(spark, sf_dir, "pages"), RULES).select("page_id", "host", "path", "rule", "verdict")
+
+
+def op3_line_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_blocks.extract(table(spark, sf_dir, "pages"))
+
+
 def op4_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return telephony.media_digest(table(spark, sf_dir, "documents"))
 
@@ -22,6 +34,10 @@ def op5_bpe_backtracking(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_backtrack.encode_decode(table(spark, sf_dir, "documents"), vocabulary_path("word_bpe_49k.json"))
 
 
+def op6_entropy_balancing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
 def op7_bottom_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bottom_k.neighbour_likeness(table(spark, sf_dir, "documents"))
 
@@ -33,7 +49,7 @@ def op10_arrow_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op4_telephony_audio, op5_bpe_backtracking, op7_bottom_k, op10_arrow_token_files)}
+    return {f.__name__: f for f in (op2_redirect_rules, op3_line_blocks, op4_telephony_audio, op5_bpe_backtracking, op6_entropy_balancing, op7_bottom_k, op10_arrow_token_files)}
 
 
 def oracle_sql() -> dict[str, str]:
