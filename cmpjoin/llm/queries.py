@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bottom_k, bpe_backtrack, line_blocks, mixing, redirects, telephony, token_files
+from . import bottom_k, bpe_backtrack, line_blocks, mixing, neighbour_vote, parity_join, redirects, telephony, token_files
 from .shared import table
 
 
@@ -42,6 +42,14 @@ def op7_bottom_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bottom_k.neighbour_likeness(table(spark, sf_dir, "documents"))
 
 
+def op8_neighbour_vote(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbour_vote.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op9_parity_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return parity_join.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op10_arrow_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     files = token_files.write_token_files(docs, vocabulary_path("byte_bpe_50k.json"))
@@ -49,7 +57,7 @@ def op10_arrow_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_redirect_rules, op3_line_blocks, op4_telephony_audio, op5_bpe_backtracking, op6_entropy_balancing, op7_bottom_k, op10_arrow_token_files)}
+    return {f.__name__: f for f in (op2_redirect_rules, op3_line_blocks, op4_telephony_audio, op5_bpe_backtracking, op6_entropy_balancing, op7_bottom_k, op8_neighbour_vote, op9_parity_join, op10_arrow_token_files)}
 
 
 def oracle_sql() -> dict[str, str]:
