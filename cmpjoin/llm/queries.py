@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bottom_k, bpe_backtrack, line_blocks, mixing, neighbour_vote, parity_join, redirects, telephony, token_files
+from . import bottom_k, bpe_backtrack, line_blocks, mixing, neighbour_vote, parity_join, redirects, subword_lattice, telephony, token_files
 from .shared import table
 
 
@@ -18,6 +18,10 @@ def vocabulary_path(name: str) -> str:
 RULES = [redirects.Rule("com/", True), redirects.Rule("example.com/en/", False), redirects.Rule("www.example.com/en/", True), redirects.Rule("net/es/", False), redirects.Rule("net/fr/", False)]
 
 
+def op1_subword_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return subword_lattice.score(table(spark, sf_dir, "documents"), vocabulary_path("piece_bpe_32k.model"))
+
+
 def op2_redirect_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return redirects.judge(table(spark, sf_dir, "pages"), RULES).select("page_id", "host", "path", "rule", "verdict")
 
@@ -57,7 +61,7 @@ def op10_arrow_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_redirect_rules, op3_line_blocks, op4_telephony_audio, op5_bpe_backtracking, op6_entropy_balancing, op7_bottom_k, op8_neighbour_vote, op9_parity_join, op10_arrow_token_files)}
+    return {f.__name__: f for f in (op1_subword_lattice, op2_redirect_rules, op3_line_blocks, op4_telephony_audio, op5_bpe_backtracking, op6_entropy_balancing, op7_bottom_k, op8_neighbour_vote, op9_parity_join, op10_arrow_token_files)}
 
 
 def oracle_sql() -> dict[str, str]:
