@@ -163,5 +163,20 @@ def score_with(docs: DataFrame, model: Model, threshold: float = THRESHOLD, id_c
     return rows.mapInArrow(run, f"doc_id {ident}, held_out boolean, score double, predicted int")
 
 
+def accepted(docs: DataFrame, model: Model, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
+    """Rows of docs, with all their columns, whose score reaches the threshold."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+    at = docs.columns.index(text_col)
+
+    def run(batches):
+        model = sent.value
+        for batch in batches:
+            if batch.num_rows:
+                score = np.clip(model.scores([t.as_py() or "" for t in batch.column(at)]), 0.0, 1.0)
+                yield batch.filter(pa.array(score >= threshold))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     return score_with(docs, fit(*labelled_sample(docs, labels)), threshold)
