@@ -24,7 +24,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bottom_k import WordHash, shingle_hashes
@@ -41,6 +41,8 @@ GROWTH = 1.6
 SPARE = 0.3
 #: Candidate ids up to this number are sent to all tasks; more are joined by a shuffle.
 BROADCAST_IDS = 500_000
+#: Members of a group that one task compares with the whole group.
+GROUP_SLICE = 1024
 
 
 def band_ends(longest: int = 1 << 40) -> list[int]:
@@ -98,9 +100,10 @@ def all_part_sketches(hashes: np.ndarray, num: int = NUM, den: int = DEN) -> np.
     return np.concatenate(made)
 
 
-def bit_sketch(hashes: np.ndarray, bits: int = BITS) -> bytes:
+def bit_sketch(hashes: np.ndarray, bits: int = BITS) -> np.ndarray:
+    """Parity of the number of hashes in each of the sketch's bits, as 64-bit words."""
     count = np.bincount(((hashes >> np.uint64(20)) % np.uint64(bits)).astype(np.int64), minlength=bits) & 1
-    return np.packbits(count.astype(np.uint8)).tobytes()
+    return np.packbits(count.astype(np.uint8)).view(np.int64)
 
 
 def _set_rows(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
@@ -116,12 +119,12 @@ def _set_rows(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
                 offsets = np.cumsum([0, *map(len, parts)]).astype(np.int32)
                 flat = np.concatenate(parts) if parts else np.empty(0, np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([bit_sketch(s) for s in sets], pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))],
+                    [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([bit_sketch(s) for s in sets], pa.list_(pa.int64())), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))],
                     names=["doc_id", "fp", "n", "sketch", "parts"],
                 )
 
     ident = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, sketch binary, parts array<bigint>")
+    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, sketch array<bigint>, parts array<bigint>")
 
 
 def _hash_sets(rows: DataFrame, words: int) -> DataFrame:
@@ -137,25 +140,33 @@ def _hash_sets(rows: DataFrame, words: int) -> DataFrame:
     return rows.select("doc_id", "text").mapInArrow(run, f"doc_id {ident}, hashes array<bigint>")
 
 
+def _may_link(num: int, den: int) -> Column:
+    """Whether sizes na, nb and bit sketches sa, sb allow a link: the sketches' Hamming distance is at most the symmetric difference that a link may have."""
+    apart = sum((F.bit_count(F.col("sa")[k].bitwiseXOR(F.col("sb")[k])) for k in range(1, BITS // 64)), F.bit_count(F.col("sa")[0].bitwiseXOR(F.col("sb")[0])))
+    sizes = (F.col("na") * den >= F.col("nb") * num) & (F.col("nb") * den >= F.col("na") * num)
+    return sizes & (apart * (den + num) <= (F.col("na") + F.col("nb")) * (den - num))
+
+
+def _ends(about: DataFrame, end: str, *more: str) -> DataFrame:
+    return about.select(F.col("doc_id").alias(end), F.col("n").alias("n" + end), F.col("sketch").alias("s" + end), *more)
+
+
 def _near_enough(pairs: DataFrame, about: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs (a, b) whose bit sketches allow a link. about: (doc_id, n, sketch)."""
-    left = about.select(F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
-    right = about.select(F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
-    both = pairs.join(left, "a").join(right, "b").where((F.col("na") * den >= F.col("nb") * num) & (F.col("nb") * den >= F.col("na") * num))
+    return pairs.join(_ends(about, "a"), "a").join(_ends(about, "b"), "b").where(_may_link(num, den)).select("a", "b")
 
-    def run(batches):
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            size = BITS // 8
-            x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint8).reshape(-1, size) for k in (4, 5))
-            apart = np.bitwise_count(x ^ y).sum(1, dtype=np.int64)
-            most = (batch.column(2).to_numpy() + batch.column(3).to_numpy()) * (den - num) // (den + num)
-            keep = pa.array(apart <= most)
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep)], names=["a", "b"])
 
-    ident = pairs.schema["a"].dataType.simpleString()
-    return both.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, f"a {ident}, b {ident}")
+def _apart_in_groups(spread: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs (a, b) of one group but of different components whose bit sketches allow a link.
+
+    The test is part of the join's condition, so pairs that fail it are never rows. spread: (part, doc_id, component, n, sketch, many), many being the group's members; one side of a
+    large group is dealt over several tasks, the other goes to each.
+    """
+    slices = F.ceil(F.col("many") / GROUP_SLICE).cast("int")
+    x = _ends(spread, "a", "part", F.col("component").alias("ca"), F.pmod(F.xxhash64("doc_id"), slices).cast("int").alias("slice"))
+    y = _ends(spread, "b", F.col("part").alias("part_b"), F.col("component").alias("cb"), F.explode(F.sequence(F.lit(0), slices - 1)).alias("slice_b"))
+    met = (F.col("part") == F.col("part_b")) & (F.col("slice") == F.col("slice_b")) & (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb"))
+    return x.join(y, met & _may_link(num, den)).select("a", "b").distinct()
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
@@ -186,12 +197,10 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, num: int = NUM, den:
     first = stage(connected_components(links), "join-first")
     # members of one group that are still apart
     placed = members.join(first.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    spread = placed.withColumn("lo", F.min("component").over(by)).withColumn("hi", F.max("component").over(by)).where("lo <> hi").select("part", "doc_id", "least", "component")
-    spread = stage(spread, "join-spread")
-    x = spread.select("part", F.col("doc_id").alias("a"), F.col("component").alias("ca")).where(F.col("doc_id") != F.col("least"))
-    y = spread.select("part", F.col("doc_id").alias("b"), F.col("component").alias("cb")).where(F.col("doc_id") != F.col("least"))
-    apart = x.join(y, "part").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb"))).select("a", "b").distinct()
-    more = stage(_verified(_near_enough(apart, slim, num, den), sets, num, den), "join-more")
+    spread = placed.withColumn("lo", F.min("component").over(by)).withColumn("hi", F.max("component").over(by)).withColumn("many", F.count(F.lit(1)).over(by))
+    spread = spread.where((F.col("lo") != F.col("hi")) & (F.col("doc_id") != F.col("least"))).select("part", "doc_id", "component", "many")
+    apart = _apart_in_groups(spread.join(slim, "doc_id"), num, den)
+    more = stage(_verified(apart, sets, num, den), "join-more")
     every = first if more.isEmpty() else stage(connected_components(links.unionByName(more)), "join-all")
     known = about.select("fp", "n", "doc_id").join(every.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").select("fp", "n", F.coalesce("component", "doc_id").alias("component"))
     keyed = docs.select(F.col(id_col).alias("doc_id"), F.unhex(F.md5(whole_text(text_col).cast("binary"))).alias("fp"))
