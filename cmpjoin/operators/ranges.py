@@ -9,6 +9,7 @@ to the few nodes that make up its prefix, and the rest is decided inside the nod
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -54,9 +55,14 @@ def _struct(df: DataFrame) -> Column:
     return F.struct(*(F.col(f"`{c}`") for c in df.columns))
 
 
+def _with_keys(points: DataFrame, z: list[str]) -> DataFrame:
+    """A null key equals nothing, whereas windows put nulls into one group: points with one leave."""
+    return reduce(lambda d, k: d.where(F.col(k).isNotNull()), z, points)
+
+
 def _union(points: DataFrame, probes: DataFrame, z: list[str], c: Condition, value: Column) -> DataFrame:
     """Tagged rows (z, __at, __probe, __v, __p, __q): __probe orders ties so that a probe sees the points it should."""
-    p = points.where(F.col(c.point).isNotNull()).select(*z, F.col(c.point).alias("__at"), F.lit(False).alias("__probe"), value.alias("__v"), _struct(points).alias("__p"))
+    p = _with_keys(points, z).where(F.col(c.point).isNotNull()).select(*z, F.col(c.point).alias("__at"), F.lit(False).alias("__probe"), value.alias("__v"), _struct(points).alias("__p"))
     q = probes.where(F.col(c.bound).isNotNull()).select(*z, F.col(c.bound).alias("__at"), F.lit(True).alias("__probe"), _struct(probes).alias("__q"))
     return p.unionByName(q, allowMissingColumns=True)
 
@@ -92,7 +98,7 @@ def running_agg_2level(points: DataFrame, probes: DataFrame, z: list[str], c: Co
         return (-b if c.above else b).cast("int")
 
     v = F.lit(1) if value is None else F.col(value)
-    p = points.where(F.col(c.point).isNotNull()).select(*z, F.col(c.point).alias("__pt"), v.alias("__val")).withColumn("__b", bucket("__pt"))
+    p = _with_keys(points, z).where(F.col(c.point).isNotNull()).select(*z, F.col(c.point).alias("__pt"), v.alias("__val")).withColumn("__b", bucket("__pt"))
     q = probes.where(F.col(c.bound).isNotNull()).withColumn("__b", bucket(c.bound))
     s = Semigroup(agg)
     inside = running_agg(p, q, [*z, "__b"], Condition("__pt", c.bound, c.above, c.strict), agg, "__val", "__in", keep_empty=True)
