@@ -1,13 +1,92 @@
-"""Every query of the library by name, outside the training-data operators."""
+"""Every query of the library by name, outside the training-data operators: the workloads, and the ordinary operators around them."""
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
 from . import workloads
+from .operators.ranges import asof_join, interval_join
+from .sources import scan, table
+
+
+def scan_pruned(spark, sf_dir) -> DataFrame:
+    return scan(spark, sf_dir, "lineitem", ["l_orderkey", "l_partkey", "l_quantity"], "l_shipdate >= timestamp '1995-01-01' and l_shipdate < timestamp '1996-01-01'")
+
+
+def semi_orders(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "customer").join(table(spark, sf_dir, "orders"), F.expr("c_custkey = o_custkey"), "left_semi").select("c_custkey", "c_name")
+
+
+def anti_orders(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "customer").join(table(spark, sf_dir, "orders"), F.expr("c_custkey = o_custkey"), "left_anti").select("c_custkey", "c_name")
+
+
+def outer_orders(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "customer").join(table(spark, sf_dir, "orders"), F.expr("c_custkey = o_custkey"), "left").select("c_custkey", "o_orderkey")
+
+
+def _events(spark, sf_dir, kind: str, prefix: str) -> DataFrame:
+    return table(spark, sf_dir, "events").where(F.col("event_type") == kind).select("user_id", F.col("event_id").alias(prefix + "id"), F.col("ts").alias(prefix + "ts"))
+
+
+def asof_views(spark, sf_dir) -> DataFrame:
+    found = asof_join(_events(spark, sf_dir, "purchase", "b"), _events(spark, sf_dir, "view", "a"), ["user_id"], "bts", "ats")
+    return found.select("user_id", "bid", "last_ats")
+
+
+def interval_views(spark, sf_dir) -> DataFrame:
+    views = _events(spark, sf_dir, "view", "a").withColumn("until", F.expr("ats + interval 2 days"))
+    return interval_join(views, _events(spark, sf_dir, "purchase", "b"), ["user_id"], "bts", "ats", "until", strict_low=True).select("user_id", "aid", "bid")
+
+
+def flags(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.max("l_quantity").alias("most"), F.countDistinct("l_suppkey").alias("suppliers"))
+
+
+def rolled_up(spark, sf_dir) -> DataFrame:
+    joined = table(spark, sf_dir, "orders").join(table(spark, sf_dir, "customer"), F.expr("c_custkey = o_custkey"))
+    return joined.rollup("c_nationkey", "o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+
+
+def top_orders(spark, sf_dir) -> DataFrame:
+    w = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
+    return table(spark, sf_dir, "orders").withColumn("place", F.row_number().over(w)).where("place <= 3").select("o_custkey", "o_orderkey", "place")
+
+
+def event_gaps(spark, sf_dir) -> DataFrame:
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    return table(spark, sf_dir, "events").select("user_id", "event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"))
+
+
+def shared_nations(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "customer").select(F.col("c_nationkey").alias("nation")).intersect(table(spark, sf_dir, "supplier").select("s_nationkey"))
+
+
+def props(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k"))
+
+
+OPERATORS = {f.__name__: f for f in (scan_pruned, semi_orders, anti_orders, outer_orders, asof_views, interval_views, flags, rolled_up, top_orders, event_gaps, shared_nations, props)}
+SQL = {
+    "scan_pruned": "select l_orderkey, l_partkey, l_quantity from lineitem where l_shipdate >= timestamp '1995-01-01' and l_shipdate < timestamp '1996-01-01'",
+    "semi_orders": "select c_custkey, c_name from customer where c_custkey in (select o_custkey from orders)",
+    "anti_orders": "select c_custkey, c_name from customer where not exists (select 1 from orders where o_custkey = c_custkey)",
+    "outer_orders": "select c_custkey, o_orderkey from customer left join orders on c_custkey = o_custkey",
+    "asof_views": "select b.user_id, b.event_id as bid, (select max(a.ts) from events a where a.event_type = 'view' and a.user_id = b.user_id and a.ts <= b.ts) as last_ats from events b where b.event_type = 'purchase'",
+    "interval_views": "select a.user_id, a.event_id as aid, b.event_id as bid from events a join events b on a.user_id = b.user_id where a.event_type = 'view' and b.event_type = 'purchase' and a.ts < b.ts and b.ts <= a.ts + interval 2 day",
+    "flags": "select l_returnflag, l_linestatus, count(*) as n, max(l_quantity) as most, count(distinct l_suppkey) as suppliers from lineitem group by l_returnflag, l_linestatus",
+    "rolled_up": "select c_nationkey, o_orderpriority, count(*) as n from orders join customer on c_custkey = o_custkey group by rollup (c_nationkey, o_orderpriority)",
+    "top_orders": "select * from (select o_custkey, o_orderkey, row_number() over (partition by o_custkey order by o_totalprice desc, o_orderkey) as place from orders) where place <= 3",
+    "event_gaps": "select user_id, event_id, lag(event_id) over w as before, lead(event_id) over w as after from events window w as (partition by user_id order by ts, event_id)",
+    "shared_nations": "select c_nationkey as nation from customer intersect select s_nationkey from supplier",
+    "props": "select event_id, cast(json_extract_string(props, '$.k') as bigint) as k from events",
+}
 
 
 def queries() -> dict:
-    return workloads.queries()
+    return workloads.queries() | OPERATORS
 
 
 def oracle_sql() -> dict[str, str]:
-    return workloads.oracle_sql()
+    return workloads.oracle_sql() | SQL
