@@ -6,12 +6,14 @@ Texts become sets of hashed word shingles. For sets a, b the similarity |a&b| /
 * XOR of token hashes is a parity sketch: parts on which two sets agree have equal sketches, and the Hamming distance of two bit sketches never
   exceeds the symmetric difference of the sets.
 * Pigeonhole, per size band: cut the hash space into P = d + g parts, d being the largest symmetric difference of two linked sets whose larger one is in the
-  band. Linked sets agree on at least g parts. Each set keeps only the d + 1 parts with most bits in their sketch; as that order is one of
-  the sketches themselves, two linked sets still share a kept part. Empty and nearly empty parts, which unrelated sets share by chance, are the ones left out.
+  band. Linked sets agree on at least g parts. Each set keeps only the d + 1 parts that come first in one order of all sketches: rarest first, then most
+  bits. Two linked sets still share a kept part, while sketches that many sets have, be it by chance or by a common passage, are the ones left out. How
+  common a sketch is comes from counts over all sets in a fixed number of cells.
 
 A set is entered in its own band, and in the next one if a linked set could lie there. Equal texts are folded first. Within the group of one
-part sketch, each member is first compared with the smallest member only; links found so are contracted, and only members of one group that are still in different
-components are then compared with each other. So a group of copies costs as many comparisons as it has members, and no link between different components is lost.
+part sketch, each member is first compared with the smallest member only; links found so are contracted, and where many pairs of a group are still in different
+components, another member is compared with the rest, and so on while this helps. Only members of one group that are then still in different
+components are compared with each other. So a group of near copies costs a few comparisons for each member, and no link between different components is lost.
 Every pair that becomes a link has been verified on the whole hash sets.
 
 Hashes have 64 bits; two different shingles in a pair of sets having equal hashes is the only possible error (odds below 1e-12 for a pair of sets of a thousand).
@@ -24,7 +26,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bottom_k import WordHash, shingle_hashes
@@ -38,9 +40,13 @@ BITS = 1024
 #: Upper ends of size bands grow by this factor.
 GROWTH = 1.6
 #: Parts beyond d + 1, as a share of d.
-SPARE = 0.3
+SPARE = 0.5
+#: Cells in which part sketches are counted (a power of two), and the count up to which a sketch passes for rare.
+CELLS, COMMON = 1 << 22, 4
 #: Candidate ids up to this number are sent to all tasks; more are joined by a shuffle.
 BROADCAST_IDS = 500_000
+#: Pairs still apart for each member above which another member of each group is compared with the rest first, and the share of links among those comparisons up to which this stops.
+PAIRS_A_ROW, STALLED = 4, 0.1
 #: Members of a group that one task compares with the whole group.
 GROUP_SLICE = 1024
 
@@ -63,41 +69,57 @@ def most_apart(end: int, num: int = NUM, den: int = DEN) -> int:
     return 2 * (end - 1) * (den - num) // (den + num)
 
 
-def part_sketches(hashes: np.ndarray, band: int, num: int = NUM, den: int = DEN) -> np.ndarray:
-    """The kept part sketches of a set in one band, each mixed with the numbers of band and part."""
-    d = most_apart(int(ENDS[band]), num, den)
-    parts = d + 1 + int(SPARE * d)
+def part_sketches(hashes: np.ndarray, band: int, num: int = NUM, den: int = DEN) -> tuple[np.ndarray, np.ndarray]:
+    """All part sketches of a set in one band, each mixed with the numbers of band and part, and the bits of a 16-bit parity sketch of each part: the 64-bit one cannot tell how many elements made it."""
+    parts = parts_of(band, num, den)
     where = (hashes % np.uint64(parts)).astype(np.int64)
     value = np.zeros(parts, np.uint64)
     np.bitwise_xor.at(value, where, hashes)
-    if parts > d + 1:
-        # bits of a part's 64-bit sketch cannot tell how many elements made it, so order by a 16-bit parity sketch of the part and then by value
-        small = np.zeros(parts, np.uint16)
-        np.bitwise_xor.at(small, where, (np.uint16(1) << ((hashes >> np.uint64(40)) & np.uint64(15)).astype(np.uint16)))
-        weight = np.bitwise_count(small).astype(np.int64)
-        keep = np.lexsort((np.arange(parts), value, weight))[-(d + 1) :]
-    else:
-        keep = np.arange(parts)
-    tag = (np.uint64(band) << np.uint64(32)) + keep.astype(np.uint64)
-    sig = value[keep] ^ (tag * np.uint64(0x9E3779B97F4A7C15))
+    small = np.zeros(parts, np.uint16)
+    np.bitwise_xor.at(small, where, (np.uint16(1) << ((hashes >> np.uint64(40)) & np.uint64(15)).astype(np.uint16)))
+    tag = (np.uint64(band) << np.uint64(32)) + np.arange(parts, dtype=np.uint64)
+    sig = value ^ (tag * np.uint64(0x9E3779B97F4A7C15))
     sig ^= sig >> np.uint64(32)
     sig *= np.uint64(0xD6E8FEB86659FD93)
     sig ^= sig >> np.uint64(32)
-    return sig
+    return sig, np.bitwise_count(small).astype(np.uint8)
+
+
+def parts_of(band: int, num: int = NUM, den: int = DEN) -> int:
+    d = most_apart(int(ENDS[band]), num, den)
+    return d + 1 + int(SPARE * d)
 
 
-def all_part_sketches(hashes: np.ndarray, num: int = NUM, den: int = DEN) -> np.ndarray:
-    n = len(hashes)
+def bands_of(n: int, num: int = NUM, den: int = DEN) -> list[int]:
+    """Bands that a set of n elements is entered in: its own, and those above in which a linked set of n * den / num elements at most could lie."""
     if not n:
-        return hashes
+        return []
     own = int(np.searchsorted(ENDS, n, "right"))
-    made = [part_sketches(hashes, own, num, den)]
-    # a linked larger set has n * den / num elements at most
-    band = own + 1
-    while n * den >= int(ENDS[band - 1]) * num:
-        made.append(part_sketches(hashes, band, num, den))
-        band += 1
-    return np.concatenate(made)
+    found = [own]
+    while n * den >= int(ENDS[found[-1]]) * num:
+        found.append(found[-1] + 1)
+    return found
+
+
+def all_part_sketches(hashes: np.ndarray, num: int = NUM, den: int = DEN) -> tuple[np.ndarray, np.ndarray]:
+    made = [part_sketches(hashes, band, num, den) for band in bands_of(len(hashes), num, den)]
+    if not made:
+        return hashes, np.empty(0, np.uint8)
+    return np.concatenate([m[0] for m in made]), np.concatenate([m[1] for m in made])
+
+
+def kept_parts(n: int, sketches: np.ndarray, bits: np.ndarray, level: np.ndarray, num: int = NUM, den: int = DEN) -> np.ndarray:
+    """Of each band the d + 1 sketches that come first by level (how common a sketch is), then by most bits, then by value. level: of each cell that a sketch can fall into."""
+    out, at = [], 0
+    for band in bands_of(n, num, den):
+        d, size = most_apart(int(ENDS[band]), num, den), parts_of(band, num, den)
+        sig, b = sketches[at : at + size], bits[at : at + size]
+        at += size
+        if size > d + 1:
+            common = level[(sig & np.uint64(len(level) - 1)).astype(np.int64)]
+            sig = sig[np.lexsort((sig, -b.astype(np.int16), common))[: d + 1]]
+        out.append(sig)
+    return np.concatenate(out) if out else np.empty(0, np.uint64)
 
 
 def bit_sketch(hashes: np.ndarray, bits: int = BITS) -> np.ndarray:
@@ -107,7 +129,7 @@ def bit_sketch(hashes: np.ndarray, bits: int = BITS) -> np.ndarray:
 
 
 def _set_rows(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
-    """rows: (doc_id, fp, text) → (doc_id, fp, n, sketch, parts)."""
+    """rows: (doc_id, fp, text) → (doc_id, fp, n, sketch, parts, bits), with all part sketches."""
 
     def run(batches):
         memo = WordHash()
@@ -115,16 +137,53 @@ def _set_rows(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
                 sets = [shingle_hashes(t.as_py(), words, memo) for t in part.column(2)]
-                parts = [all_part_sketches(s, num, den).view(np.int64) for s in sets]
-                offsets = np.cumsum([0, *map(len, parts)]).astype(np.int32)
-                flat = np.concatenate(parts) if parts else np.empty(0, np.int64)
+                parts = [all_part_sketches(s, num, den) for s in sets]
+                offsets = np.cumsum([0, *(len(p) for p, _ in parts)]).astype(np.int32)
+                flat = np.concatenate([p for p, _ in parts]).view(np.int64) if parts else np.empty(0, np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([bit_sketch(s) for s in sets], pa.list_(pa.int64())), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))],
-                    names=["doc_id", "fp", "n", "sketch", "parts"],
+                    [
+                        part.column(0),
+                        part.column(1),
+                        pa.array([len(s) for s in sets], pa.int64()),
+                        pa.array([bit_sketch(s) for s in sets], pa.list_(pa.int64())),
+                        pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat)),
+                        pa.array([b.tobytes() for _, b in parts], pa.binary()),
+                    ],
+                    names=["doc_id", "fp", "n", "sketch", "parts", "bits"],
                 )
 
     ident = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, sketch array<bigint>, parts array<bigint>")
+    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, sketch array<bigint>, parts array<bigint>, bits binary")
+
+
+def _levels(about: DataFrame) -> np.ndarray:
+    """How common the sketches of each cell are, on a log scale over all sets: 0 for up to twice the average and COMMON."""
+    cells = about.select(F.explode("parts").alias("part")).groupBy(F.col("part").bitwiseAND(F.lit(CELLS - 1)).cast("int").alias("cell")).agg(F.count(F.lit(1)).alias("k"))
+    total = about.agg(F.coalesce(F.sum(F.size("parts")), F.lit(0))).first()[0]
+    usual = COMMON + 2 * total / CELLS
+    found = cells.where(F.col("k") > usual).select("cell", F.least(F.lit(255), F.ceil(4 * F.log2(F.col("k") / usual))).cast("int").alias("level")).toArrow()  # CELLS rows at most
+    level = np.zeros(CELLS, np.uint8)
+    level[found["cell"].to_numpy()] = found["level"].to_numpy()
+    return level
+
+
+def _kept(about: DataFrame, level: np.ndarray, num: int, den: int) -> DataFrame:
+    """(doc_id, parts) with the kept part sketches."""
+    sent = about.sparkSession.sparkContext.broadcast(level)  # CELLS bytes
+
+    def run(batches):
+        level = sent.value
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1024):
+                part = batch.slice(at, 1024)
+                sizes, bits = part.column(1).to_pylist(), part.column(3).to_pylist()
+                parts = [kept_parts(n, p.values.to_numpy().view(np.uint64), np.frombuffer(b, np.uint8), level, num, den).view(np.int64) for n, p, b in zip(sizes, part.column(2), bits, strict=True)]
+                offsets = np.cumsum([0, *map(len, parts)]).astype(np.int32)
+                flat = np.concatenate(parts) if parts else np.empty(0, np.int64)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))], names=["doc_id", "parts"])
+
+    ident = about.schema["doc_id"].dataType.simpleString()
+    return about.select("doc_id", "n", "parts", "bits").where("n > 0").mapInArrow(run, f"doc_id {ident}, parts array<bigint>")
 
 
 def _hash_sets(rows: DataFrame, words: int) -> DataFrame:
@@ -156,6 +215,15 @@ def _near_enough(pairs: DataFrame, about: DataFrame, num: int, den: int) -> Data
     return pairs.join(_ends(about, "a"), "a").join(_ends(about, "b"), "b").where(_may_link(num, den)).select("a", "b")
 
 
+def _still_apart(members: DataFrame, every: DataFrame) -> tuple[DataFrame, int, int]:
+    """Members (part, doc_id, component, many) of groups that hold several components, with the pairs of members in different ones, and the number of such members."""
+    placed = stage(members.join(every.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id")), "join-placed")
+    by = placed.groupBy("part", "component").agg(F.count(F.lit(1)).alias("k")).groupBy("part")
+    by = stage(by.agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("many"), F.sum(F.col("k").cast("double") * F.col("k")).alias("same")).where("kinds > 1"), "join-kinds")
+    r = by.agg(F.sum((F.col("many").cast("double") * F.col("many") - F.col("same")) / 2), F.sum("many")).first()
+    return placed.join(by.select("part", "many"), "part"), int(r[0] or 0), int(r[1] or 0)
+
+
 def _apart_in_groups(spread: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs (a, b) of one group but of different components whose bit sketches allow a link.
 
@@ -183,10 +251,10 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, num: int = NUM, den:
     # one row for each different text; copies meet before the shuffle
     once = rows.groupBy(fp.alias("fp")).agg(F.min("doc_id").alias("doc_id"), F.first("text").alias("text")).select("doc_id", "fp", "text")
     about = stage(_set_rows(once, words, num, den), "join-parts")
+    kept = stage(_kept(about, _levels(about), num, den), "join-kept").select(F.explode("parts").alias("part"), "doc_id")
     # group of a part sketch: its smallest member stands for it
-    by = Window.partitionBy("part")
-    grouped = about.select(F.explode("parts").alias("part"), "doc_id").withColumn("least", F.min("doc_id").over(by)).withColumn("most", F.max("doc_id").over(by))
-    members = stage(grouped.where(F.col("least") != F.col("most")).select("part", "doc_id", "least"), "join-groups")
+    groups = stage(kept.groupBy("part").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least <> most").select("part", "least"), "join-least")
+    members = stage(kept.join(groups, "part"), "join-groups")
     slim = about.select("doc_id", "n", "sketch")
     stars = stage(_near_enough(members.where(F.col("doc_id") != F.col("least")).select(F.col("least").alias("a"), F.col("doc_id").alias("b")).distinct(), slim, num, den), "join-stars")
     ids = stage(members.select("doc_id").distinct(), "join-ids")
@@ -194,14 +262,24 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, num: int = NUM, den:
         ids = F.broadcast(ids)
     sets = stage(_hash_sets(rows.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"]), words), "join-sets")
     links = stage(_verified(stars, sets, num, den), "join-links")
-    first = stage(connected_components(links), "join-first")
-    # members of one group that are still apart
-    placed = members.join(first.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    spread = placed.withColumn("lo", F.min("component").over(by)).withColumn("hi", F.max("component").over(by)).withColumn("many", F.count(F.lit(1)).over(by))
-    spread = spread.where((F.col("lo") != F.col("hi")) & (F.col("doc_id") != F.col("least"))).select("part", "doc_id", "component", "many")
-    apart = _apart_in_groups(spread.join(slim, "doc_id"), num, den)
-    more = stage(_verified(apart, sets, num, den), "join-more")
-    every = first if more.isEmpty() else stage(connected_components(links.unionByName(more)), "join-all")
+    every = stage(connected_components(links), "join-first")
+    others = members.where(F.col("doc_id") != F.col("least")).select("part", "doc_id")
+    spread, pairs, size = _still_apart(others, every)
+    turn = 0
+    while pairs > PAIRS_A_ROW * size:
+        # one more member of each group stands for it, another one each time
+        stands = spread.groupBy("part").agg(F.min(F.struct(F.xxhash64("doc_id", F.lit(turn)), F.col("doc_id").alias("a"), F.col("component").alias("ca"))).alias("s")).select("part", "s.a", "s.ca")
+        met = spread.join(stands, "part").where(F.col("component") != F.col("ca")).select(F.least("a", "doc_id").alias("a"), F.greatest("a", "doc_id").alias("b")).distinct()
+        met = stage(met, "join-met")
+        new = stage(_verified(stage(_near_enough(met, slim, num, den), "join-stars"), sets, num, den), "join-links")
+        links, turn = links.unionByName(new), turn + 1
+        if new.count() <= STALLED * met.count():
+            break
+        every = stage(connected_components(links), "join-first")
+        spread, pairs, size = _still_apart(spread.select("part", "doc_id"), every)
+    more = stage(_verified(_apart_in_groups(spread.join(slim, "doc_id"), num, den), sets, num, den), "join-more")
+    if turn or not more.isEmpty():
+        every = stage(connected_components(links.unionByName(more)), "join-all")
     known = about.select("fp", "n", "doc_id").join(every.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").select("fp", "n", F.coalesce("component", "doc_id").alias("component"))
     keyed = docs.select(F.col(id_col).alias("doc_id"), F.unhex(F.md5(whole_text(text_col).cast("binary"))).alias("fp"))
     return keyed.join(known, "fp").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.col("component")).alias("component_id"))

@@ -61,9 +61,11 @@ def test_jaccard_join_against_brute_force(spark):
     assert got == brute_components(rows)
 
 
-@pytest.mark.parametrize("slice_", [4, 1024])
-def test_group_slices(spark, monkeypatch, slice_):
+@pytest.mark.parametrize("slice_, pairs, cells", [(4, 4, 1 << 22), (1024, 0, 1 << 6)])
+def test_group_slices(spark, monkeypatch, slice_, pairs, cells):
     monkeypatch.setattr(parity_join, "GROUP_SLICE", slice_)
+    monkeypatch.setattr(parity_join, "PAIRS_A_ROW", pairs)
+    monkeypatch.setattr(parity_join, "CELLS", cells)
     real = spark.read.parquet(f"{SF}/documents.parquet")
     rows = [(r.doc_id, r.text) for r in real.select("doc_id", "text").collect()]
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in parity_join.jaccard_components(real).collect()}
