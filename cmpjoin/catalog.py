@@ -5,9 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import workloads
+from . import streaming, workloads
+from .engine import count_by
 from .operators.ranges import asof_join, interval_join
 from .sources import scan, table
+from .sqlfront import run_sql
 
 
 def scan_pruned(spark, sf_dir) -> DataFrame:
@@ -67,7 +69,128 @@ def props(spark, sf_dir) -> DataFrame:
     return table(spark, sf_dir, "events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k"))
 
 
-OPERATORS = {f.__name__: f for f in (scan_pruned, semi_orders, anti_orders, outer_orders, asof_views, interval_views, flags, rolled_up, top_orders, event_gaps, shared_nations, props)}
+def full_outer(spark, sf_dir) -> DataFrame:
+    c, s = table(spark, sf_dir, "customer"), table(spark, sf_dir, "supplier")
+    return c.join(s, F.expr("c_custkey = s_suppkey and c_nationkey = s_nationkey"), "full").select("c_custkey", "s_suppkey")
+
+
+def theta_regions(spark, sf_dir) -> DataFrame:
+    """Nested loops over two tables of fixed size, the only place for them."""
+    return table(spark, sf_dir, "nation").join(table(spark, sf_dir, "region"), F.expr("n_regionkey < r_regionkey")).select("n_nationkey", "r_regionkey")
+
+
+def filtered_parts(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "part").where("p_size between 5 and 20 and p_size not in (7, 9) and (p_retailprice > 1000 or p_retailprice is null)").select("p_partkey", F.expr("p_size * 2").alias("twice"))
+
+
+def cubed(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "lineitem").cube("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.grouping_id().cast("bigint").alias("level"))
+
+
+def pivoted(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "lineitem").groupBy("l_linestatus").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count(F.lit(1))).na.fill(0)
+
+
+def ranked(spark, sf_dir) -> DataFrame:
+    w = Window.partitionBy("p_size").orderBy("p_retailprice")
+    return table(spark, sf_dir, "part").select("p_partkey", F.rank().over(w).alias("place"), F.dense_rank().over(w).alias("dense"))
+
+
+def running_most(spark, sf_dir) -> DataFrame:
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
+    return table(spark, sf_dir, "events").select("event_id", F.max("value").over(w).alias("most"), F.count(F.lit(1)).over(w).alias("n"))
+
+
+def except_nations(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("key")).exceptAll(table(spark, sf_dir, "supplier").select("s_suppkey"))
+
+
+def both_keys(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "customer").select(F.col("c_nationkey").alias("nation")).union(table(spark, sf_dir, "supplier").select("s_nationkey"))
+
+
+def last_orders(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(5).limit(20)
+
+
+def dear_orders(spark, sf_dir) -> DataFrame:
+    """Semi-join with a comparison, by the reduction's helper: customers with an order above 40 times their balance."""
+    most = table(spark, sf_dir, "orders").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.max("o_totalprice").alias("h"))
+    return table(spark, sf_dir, "customer").join(most, "c_custkey").where("40 * c_acctbal < h").select("c_custkey")
+
+
+def typed_counts(spark, sf_dir) -> DataFrame:
+    """Arrays, maps and strings: events of a user by type."""
+    per = table(spark, sf_dir, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("k")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "k"))).alias("m"))
+    return per.select("user_id", F.coalesce(F.element_at("m", "view"), F.lit(0)).alias("views"), F.concat_ws("+", F.sort_array(F.map_keys("m"))).alias("kinds"))
+
+
+def months(spark, sf_dir) -> DataFrame:
+    return table(spark, sf_dir, "events").groupBy(F.date_format(F.date_trunc("month", "ts"), "yyyy-MM").alias("month")).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("user_id").alias("users"))
+
+
+def _stream(spark, sf_dir, kind: str | None = None, late: str = "1000 days") -> DataFrame:
+    s = streaming.replay(spark, f"{sf_dir}/events.parquet", "ts", late)
+    return s if kind is None else s.where(F.col("event_type") == kind)
+
+
+def stream_hours(spark, sf_dir) -> DataFrame:
+    aggs = [F.count(F.lit(1)).alias("n"), F.max("value").alias("most")]
+    return streaming.run_available(streaming.tumbling(_stream(spark, sf_dir), "ts", "1 hour", ["event_type"], aggs), "complete").withColumn("since", F.col("since").cast("timestamp_ntz"))
+
+
+def stream_least(spark, sf_dir) -> DataFrame:
+    return streaming.run_available(streaming.running_extremum(_stream(spark, sf_dir), ["user_id"], "value", "min"), "complete")
+
+
+def stream_once(spark, sf_dir) -> DataFrame:
+    return streaming.run_available(streaming.once(_stream(spark, sf_dir), ["event_id"]).select("event_id"))
+
+
+def stream_matched(spark, sf_dir) -> DataFrame:
+    """The short comparisons of w6 over two streams."""
+
+    def side(kind, p):
+        return _stream(spark, sf_dir, kind).select(F.col("user_id").alias(p + "user"), F.col("event_id").alias(p + "id"), F.col("ts").alias(p + "ts"), F.col("value").alias(p + "value"))
+
+    condition = "auser = buser and ats < bts and bts <= ats + interval 2 days and 2 * avalue <= bvalue"
+    return streaming.run_available(streaming.matched(side("view", "a"), side("purchase", "b"), condition).select("aid", "bid"))
+
+
+def stream_helped(spark, sf_dir) -> DataFrame:
+    """Purchases as a stream against the least view value of their user."""
+    least = table(spark, sf_dir, "events").where("event_type = 'view'").groupBy("user_id").agg(F.min("value").alias("h"))
+    return streaming.run_available(streaming.against_helper(_stream(spark, sf_dir, "purchase"), least, ["user_id"], "2 * h <= value").select("event_id"))
+
+
+SQL_W7 = """select o.o_orderkey as ok, l.l_linenumber as line, c.c_acctbal as cbal, s.s_acctbal as sbal from supplier s, lineitem l, orders o, customer c, part p
+where s.s_suppkey = l.l_suppkey and l.l_orderkey = o.o_orderkey and o.o_custkey = c.c_custkey and p.p_partkey = l.l_partkey
+and s.s_acctbal >= c.c_acctbal + 4000 and o.o_totalprice <= 20 * p.p_retailprice and p.p_size between 1 and 40"""
+SQL_DISTINCT = "select distinct c.c_nationkey as nation from customer c, orders o where c.c_custkey = o.o_custkey and o.o_totalprice >= 60 * c.c_acctbal and c.c_acctbal > 0"
+
+
+def _run_sql(text):
+    names = ("supplier", "lineitem", "orders", "customer", "part")
+    return lambda spark, sf_dir: run_sql({n: table(spark, sf_dir, n) for n in names}, text)
+
+
+PUSHED = {
+    "sql_w7": _run_sql(SQL_W7),
+    "sql_distinct": _run_sql(SQL_DISTINCT),
+    "w6_count": lambda spark, sf_dir: count_by(workloads.w6(spark, sf_dir), ["user_id"]),
+    "w16_count": lambda spark, sf_dir: count_by(workloads.w16(spark, sf_dir), ["user_id"]),
+    "w14a_count": lambda spark, sf_dir: count_by(workloads.w14a(spark, sf_dir), ["cn"]),
+}
+PUSHED_SQL = {
+    "sql_w7": SQL_W7,
+    "sql_distinct": SQL_DISTINCT,
+    "w6_count": f"select user_id, count(*) as n from ({workloads.SQL['w6']}) group by user_id",
+    "w16_count": f"select user_id, count(*) as n from ({workloads.SQL['w16']}) group by user_id",
+    "w14a_count": f"select cn, count(*) as n from ({workloads.SQL['w14a']}) group by cn",
+}
+STREAMS = (stream_hours, stream_least, stream_once, stream_matched, stream_helped)
+MORE = (full_outer, theta_regions, filtered_parts, cubed, pivoted, ranked, running_most, except_nations, both_keys, last_orders, dear_orders, typed_counts, months)
+OPERATORS = {f.__name__: f for f in (scan_pruned, semi_orders, anti_orders, outer_orders, asof_views, interval_views, flags, rolled_up, top_orders, event_gaps, shared_nations, props, *MORE, *STREAMS)}
 SQL = {
     "scan_pruned": "select l_orderkey, l_partkey, l_quantity from lineitem where l_shipdate >= timestamp '1995-01-01' and l_shipdate < timestamp '1996-01-01'",
     "semi_orders": "select c_custkey, c_name from customer where c_custkey in (select o_custkey from orders)",
@@ -82,11 +205,31 @@ SQL = {
     "shared_nations": "select c_nationkey as nation from customer intersect select s_nationkey from supplier",
     "props": "select event_id, cast(json_extract_string(props, '$.k') as bigint) as k from events",
 }
+SQL |= {
+    "full_outer": "select c_custkey, s_suppkey from customer full join supplier on c_custkey = s_suppkey and c_nationkey = s_nationkey",
+    "theta_regions": "select n_nationkey, r_regionkey from nation join region on n_regionkey < r_regionkey",
+    "filtered_parts": "select p_partkey, p_size * 2 as twice from part where p_size between 5 and 20 and p_size not in (7, 9) and (p_retailprice > 1000 or p_retailprice is null)",
+    "cubed": "select l_returnflag, l_linestatus, count(*) as n, cast(grouping_id(l_returnflag, l_linestatus) as bigint) as level from lineitem group by cube (l_returnflag, l_linestatus)",
+    "pivoted": 'select l_linestatus, count(*) filter (l_returnflag = \'A\') as "A", count(*) filter (l_returnflag = \'N\') as "N", count(*) filter (l_returnflag = \'R\') as "R" from lineitem group by l_linestatus',
+    "ranked": "select p_partkey, rank() over w as place, dense_rank() over w as dense from part window w as (partition by p_size order by p_retailprice)",
+    "running_most": "select event_id, max(value) over w as most, count(*) over w as n from events window w as (partition by user_id order by ts, event_id rows unbounded preceding)",
+    "except_nations": "select c_custkey as key from customer except all select s_suppkey from supplier",
+    "both_keys": "select c_nationkey as nation from customer union all select s_nationkey from supplier",
+    "last_orders": "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 20 offset 5",
+    "dear_orders": "select c_custkey from customer where exists (select 1 from orders where o_custkey = c_custkey and o_totalprice > 40 * c_acctbal)",
+    "typed_counts": "select user_id, count(*) filter (event_type = 'view') as views, string_agg(distinct event_type, '+' order by event_type) as kinds from events group by user_id",
+    "months": "select strftime(ts, '%Y-%m') as month, count(*) as n, count(distinct user_id) as users from events group by 1",
+    "stream_hours": "select date_trunc('hour', ts) as since, event_type, count(*) as n, max(value) as most from events group by 1, 2",
+    "stream_least": "select user_id, min(value) as min from events group by user_id",
+    "stream_once": "select distinct event_id from events",
+    "stream_matched": f"select aid, bid from ({workloads.SQL['w6']})",
+    "stream_helped": "select event_id from events e join (select user_id, min(value) as h from events where event_type = 'view' group by user_id) v on e.user_id = v.user_id where event_type = 'purchase' and 2 * h <= value",
+}
 
 
 def queries() -> dict:
-    return workloads.queries() | OPERATORS
+    return workloads.queries() | OPERATORS | PUSHED
 
 
 def oracle_sql() -> dict[str, str]:
-    return workloads.oracle_sql() | SQL
+    return workloads.oracle_sql() | SQL | PUSHED_SQL

@@ -5,11 +5,14 @@ from __future__ import annotations
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
-from .model import CompQuery, drop_self, split_unequal
+from .hypergraph import JoinTree, incident, supporting_trees
+from .model import CompQuery, drop_self, filtered, split_unequal
+from .operators.ranges import dominance_agg
 from .plans.bags import best_grouping, grouped
-from .plans.planner import planned
-from .plans.reduction import Reduced, reduce_query, unwind
+from .plans.planner import Live, planned
+from .plans.reduction import Reduced, keyed, reduce_query, sided, unwind
 
 
 def prepare(q: CompQuery, staged: bool = False) -> list[Reduced]:
@@ -56,3 +59,43 @@ def aggregate(q: CompQuery, keys: list[str], aggs: list[Column], mode: str = "au
 
 def count(q: CompQuery, mode: str = "auto") -> int:
     return evaluate(q, mode).count()
+
+
+def _all_short(q: CompQuery, keys: list[str]) -> tuple[JoinTree, str, tuple[Live, ...]] | None:
+    """A join tree on which every comparison is between neighbours, and a relation that holds all keys."""
+    for t in supporting_trees(q):
+        live = tuple(Live(c.left, c.right, c.strict, *incident(q, t, j)) for j, c in enumerate(q.comparisons))
+        home = next((r.name for r in q.relations if set(keys) <= set(r.vars)), None)
+        if home and all(c.b in t.neighbours(c.a) for c in live):
+            return t, home, live
+    return None
+
+
+def count_by(q: CompQuery, keys: list[str], name: str = "n", mode: str = "auto") -> DataFrame:
+    """Answers of a full query per key. Where all comparisons are short and one relation has the keys, the other relations are summed into it one
+    after another and no answer is ever listed; otherwise answers are listed and counted."""
+    parts = []
+    for branch in split_unequal(q):
+        b = drop_self(branch.validate())
+        found = _all_short(b, keys) if b.full else None
+        if found is None:
+            parts.append(evaluate(branch, mode).groupBy(*keys).agg(F.count(F.lit(1)).alias(name)))
+            continue
+        t, home, live = found
+        now = {r.name: filtered(b, r.name).withColumn("__w", F.lit(1).cast("bigint")) for r in b.relations}
+        while len(t.nodes) > 1:
+            leaf = next(x for x in t.leaves() if x != home)
+            parent = t.neighbours(leaf)[0]
+            z = [v for v in b.relation(leaf).vars if v in b.relation(parent).vars]
+            mine = [c for c in live if leaf in (c.a, c.b)]
+            points, z = keyed(now[leaf], z)
+            probes, _ = keyed(now[parent], z if z != ["__one"] else [])
+            points, probes, conditions = sided(points, probes, leaf, mine)
+            points = points.select(*z, *(c.point for c in conditions), F.col("__w").alias("__t"))
+            summed = dominance_agg(points, probes, z, conditions, "sum", "__t", "__f")
+            now[parent] = summed.select(*b.relation(parent).vars, (F.col("__w") * F.col("__f")).alias("__w"))
+            t, live = t.without(leaf), tuple(c for c in live if c not in mine)
+        parts.append(now[home].groupBy(*keys).agg(F.sum("__w").alias(name)))
+    if len(parts) == 1:
+        return parts[0]
+    return reduce(DataFrame.unionByName, parts).groupBy(*keys).agg(F.sum(name).alias(name))

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable, Iterator
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 from .engine import count, evaluate
 from .model import CompQuery, filtered
@@ -42,3 +44,31 @@ def answers(df: DataFrame) -> Iterator[tuple[float, tuple]]:
         now = time.perf_counter()
         yield now - last, tuple(row)
         last = time.perf_counter()
+
+
+def within(spark: SparkSession, seconds: float, run: Callable[[], object]) -> object | None:
+    """What run returns, or None if its jobs were cancelled because the time limit had passed: an unfinished run."""
+    sc, name, over = spark.sparkContext, uuid.uuid4().hex, threading.Event()
+    done = threading.Event()
+
+    def watch():
+        if done.wait(seconds):
+            return
+        over.set()
+        # jobs that start later belong to the run as well
+        while not done.wait(0.2):
+            sc.cancelJobGroup(name)
+
+    watcher = threading.Thread(target=watch, daemon=True)
+    sc.setJobGroup(name, "run with a time limit", interruptOnCancel=True)
+    watcher.start()
+    try:
+        return run()
+    except Exception:
+        if over.is_set():
+            return None
+        raise
+    finally:
+        done.set()
+        watcher.join()
+        sc.setLocalProperty("spark.jobGroup.id", None)

@@ -32,12 +32,12 @@ class Reduced:
     steps: tuple[Step, ...]
 
 
-def _keyed(df: DataFrame, z: list[str]) -> tuple[DataFrame, list[str]]:
+def keyed(df: DataFrame, z: list[str]) -> tuple[DataFrame, list[str]]:
     """Relations without shared variables meet under one constant key."""
     return (df, z) if z else (df.withColumn("__one", F.lit(1)), ["__one"])
 
 
-def _sided(leaf: DataFrame, other: DataFrame, name: str, comparisons: Iterable[Live]) -> tuple[DataFrame, DataFrame, list[Condition]]:
+def sided(leaf: DataFrame, other: DataFrame, name: str, comparisons: Iterable[Live]) -> tuple[DataFrame, DataFrame, list[Condition]]:
     """Both inputs with the sides of the comparisons as columns, and the conditions on those."""
     conditions = []
     for i, c in enumerate(comparisons):
@@ -50,11 +50,11 @@ def _sided(leaf: DataFrame, other: DataFrame, name: str, comparisons: Iterable[L
 def remove(leaf: DataFrame, parent: DataFrame, move: Move) -> DataFrame:
     """The parent after removal of the leaf: rows without a partner are gone, the helper summarises the partners."""
     columns = parent.columns
-    leaf, z = _keyed(leaf, list(move.z))
-    parent, _ = _keyed(parent, list(move.z))
+    leaf, z = keyed(leaf, list(move.z))
+    parent, _ = keyed(parent, list(move.z))
     if move.target is None:
         return parent.join(leaf.select(*z).distinct(), z, "left_semi").select(*columns)
-    points, probes, conditions = _sided(leaf, parent, move.leaf, move.conditions)
+    points, probes, conditions = sided(leaf, parent, move.leaf, move.conditions)
     side, _, above = move.target.seen_from(move.leaf)
     points = points.select(*z, *(c.point for c in conditions), F.expr(side).alias("__t")).where("__t is not null")
     out = dominance_agg(points, probes, z, conditions, "max" if above else "min", "__t", move.helper)
@@ -90,11 +90,11 @@ def take_back(parts: DataFrame, step: Step, mode: str = "auto", block: int = BLO
     for key joins and for few pairs per row.
     """
     m = step.move
-    parts, z = _keyed(parts, list(m.z))
-    leaf, _ = _keyed(step.leaf, list(m.z))
+    parts, z = keyed(parts, list(m.z))
+    leaf, _ = keyed(step.leaf, list(m.z))
     if not m.comparisons:
         return parts.join(leaf, z).drop("__one")
-    leaf, parts, conditions = _sided(leaf, parts, m.leaf, m.comparisons)
+    leaf, parts, conditions = sided(leaf, parts, m.leaf, m.comparisons)
     if mode == "auto":
         if step.single:
             mode = "plain"

@@ -4,14 +4,17 @@ from collections import Counter
 import duckdb
 import pytest
 
-from cmpjoin import workloads
+from cmpjoin import catalog, workloads
+from cmpjoin.cursor import enumerate_rows
 from cmpjoin.engine import evaluate, exists, first, prepare
 from cmpjoin.hypergraph import degree, gyo, supporting_trees
+from cmpjoin.measures import within
 from cmpjoin.model import query
 from cmpjoin.plans import baselines
 from cmpjoin.plans.bags import decompositions, width
 from cmpjoin.plans.planner import planned
 from cmpjoin.plans.reduction import partial_counts, reduce_query, unwind
+from cmpjoin.sqlfront import from_sql
 
 SF = "/root/testdata/sf0.001"
 
@@ -97,3 +100,52 @@ def test_block_mode_has_no_nested_loop(spark):
     plan = df._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "Cartesian" not in plan
     assert bag_of(df) == bag_of(evaluate(workloads.w13(spark, SF), "plain"))
+
+
+@pytest.mark.parametrize("name", ["w1", "w3", "w5", "w6", "w16"])
+def test_cursor(spark, name):
+    """Same answers as the distributed run; with one comparison a removal, the delay does not follow the data."""
+    q = workloads.BUILDERS[name](spark, SF)
+    b, plan = planned(q)
+    reduced = reduce_query(b, plan)
+    got = list(enumerate_rows(reduced))
+    at = [b.output.index(v) for v in sorted(b.output)]
+    assert Counter(tuple(a[i] for i in at) for _, a in got) == bag_of(evaluate(q))
+    if plan.complexity()["delay"] == 0:
+        assert max((s for s, _ in got), default=0) <= 4 * len(q.relations)
+
+
+def test_time_limit(spark):
+    assert within(spark, 60, lambda: spark.range(5).count()) == 5
+    assert within(spark, 1, lambda: spark.range(10**12).selectExpr("sum(xxhash64(id) % 7)").collect()) is None
+    with pytest.raises(ZeroDivisionError):
+        within(spark, 60, lambda: 1 // 0)
+
+
+@pytest.mark.parametrize("name", ["sql_w7", "sql_distinct", "w6_count", "w16_count", "w14a_count"])
+def test_front_end_and_counts(spark, name):
+    check_against_sql(spark, name)
+
+
+@pytest.mark.parametrize("name", sorted(catalog.OPERATORS))
+def test_operators(spark, name):
+    check_against_sql(spark, name)
+
+
+def test_sql_refusals(spark):
+    t = {"r": spark.createDataFrame([(1, 2)], "a int, b int")}
+    for text in ("select r.c from r", "select x.a from r x, r y where x.a + y.a < 3", "select x.a from r x, r x", "delete from r"):
+        with pytest.raises(ValueError):
+            from_sql(t, text)
+
+
+def check_against_sql(spark, name):
+    c = duckdb.connect()
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events"):
+        c.execute(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    got = catalog.queries()[name](spark, SF)
+    r = c.execute(catalog.oracle_sql()[name])
+    names = [d[0] for d in r.description]
+    assert sorted(got.columns) == sorted(names)
+    at = [names.index(x) for x in sorted(names)]
+    assert bag_of(got) == Counter(tuple(row[i] for i in at) for row in r.fetchall())
