@@ -80,7 +80,7 @@ def theta_regions(spark, sf_dir) -> DataFrame:
 
 
 def filtered_parts(spark, sf_dir) -> DataFrame:
-    return table(spark, sf_dir, "part").where("p_size between 5 and 20 and p_size not in (7, 9) and (p_retailprice > 1000 or p_retailprice is null)").select("p_partkey", F.expr("p_size * 2").alias("twice"))
+    return table(spark, sf_dir, "part").where("p_size between 5 and 20 and p_size not in (7, 9) and (p_retailprice > 950 or p_retailprice is null)").select("p_partkey", F.expr("p_size * 2").alias("twice"))
 
 
 def cubed(spark, sf_dir) -> DataFrame:
@@ -208,7 +208,7 @@ SQL = {
 SQL |= {
     "full_outer": "select c_custkey, s_suppkey from customer full join supplier on c_custkey = s_suppkey and c_nationkey = s_nationkey",
     "theta_regions": "select n_nationkey, r_regionkey from nation join region on n_regionkey < r_regionkey",
-    "filtered_parts": "select p_partkey, p_size * 2 as twice from part where p_size between 5 and 20 and p_size not in (7, 9) and (p_retailprice > 1000 or p_retailprice is null)",
+    "filtered_parts": "select p_partkey, p_size * 2 as twice from part where p_size between 5 and 20 and p_size not in (7, 9) and (p_retailprice > 950 or p_retailprice is null)",
     "cubed": "select l_returnflag, l_linestatus, count(*) as n, cast(grouping_id(l_returnflag, l_linestatus) as bigint) as level from lineitem group by cube (l_returnflag, l_linestatus)",
     "pivoted": 'select l_linestatus, count(*) filter (l_returnflag = \'A\') as "A", count(*) filter (l_returnflag = \'N\') as "N", count(*) filter (l_returnflag = \'R\') as "R" from lineitem group by l_linestatus',
     "ranked": "select p_partkey, rank() over w as place, dense_rank() over w as dense from part window w as (partition by p_size order by p_retailprice)",
