@@ -11,7 +11,7 @@ spread over all spellings. As the words of one document are alike, what the docu
 length. Pieces do not cross white space, so a document's likelihood is the product over its words and its end.
 
 The base score is an add-one unigram over words. Counts of frequent words (HEAD at most) go to all tasks; the rest meet their documents in a
-join on the word, and as they are rare no word is hot there.
+join on the word, and as they are rare no word is hot there. Stems meet their counts in the same way, so every known word has its edge at every size.
 
 Defined cases: null counts as the empty text, which is the end alone; words are `[^\\x20\\x09-\\x0D]+` with A-Z in lower case; texts and words of any length
 are scored whole; equal texts get equal scores; rows with equal ids are scored each for itself; an empty table gives no rows; with no training rows all
@@ -46,6 +46,12 @@ BASE = 0x9E3779B97F4A7C15 | 1
 MARKS = "".join(chr(c) for c in range(33, 127) if not chr(c).isalnum())
 
 
+def stem_of(word: str) -> str:
+    """The word without its closing marks; empty where it has none or is nothing else."""
+    stem = word.rstrip(MARKS)
+    return stem if len(stem) < len(word) else ""
+
+
 @lru_cache(2)
 def vocabulary(path: str) -> tuple[list[str], np.ndarray]:
     """Ordinary pieces of a sentencepiece model and starting weights from its scores: a piece of rank r weighs 1 / (r + 10)."""
@@ -101,13 +107,13 @@ class Lattice:
         out[1] = np.where(one == -np.inf, self.logp[-2] - bytes_ * np.log(256.0), one)
         return out
 
-    def _stems(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Where the known word ends that each word begins with before its closing marks (0: none), and its log probability."""
+    def _stems(self, words: list[str], shares: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Where the known word ends that each word begins with before its closing marks (0: none), and its log probability. shares: log share of each word's stem (-inf: not known), by default looked up."""
         at, like = np.zeros(len(words), np.int64), np.full(len(words), -np.inf)
         for k, word in enumerate(words):
-            if not word[-1].isalnum():
-                stem = word.rstrip(MARKS)
-                if stem and len(stem) < len(word) and (share := self.stems.get(stem.encode())) is not None:
+            if stem := stem_of(word):
+                share = self.stems.get(stem.encode(), -np.inf) if shares is None else shares[k]
+                if share > -np.inf:
                     at[k], like[k] = len(stem) + 1, share + self.logp[-1]
         return at, like
 
@@ -135,27 +141,35 @@ class Lattice:
         return b
 
     @staticmethod
-    def _grouped(words: list[str]):
+    def _grouped(words: list[str], head: str = SPACE):
         """(positions, codes) of words of one length, a bounded number at a time."""
         by_length: dict[int, list[int]] = {}
         for k, word in enumerate(words):
-            by_length.setdefault(len(word) + 1, []).append(k)
+            by_length.setdefault(len(head) + len(word), []).append(k)
         for n, at in by_length.items():
             step = TOGETHER if n <= LONG else 64 if n < 4096 else 1
             for k in range(0, len(at), step):
                 part = at[k : k + step]
-                flat = np.frombuffer("".join([SPACE + words[i] for i in part]).encode("utf-32-le"), "<u4")
+                flat = np.frombuffer("".join([head + words[i] for i in part]).encode("utf-32-le"), "<u4")
                 yield part, np.ascontiguousarray(flat.reshape(len(part), n).T.astype(np.uint64))
 
-    def log_likelihood(self, words: list[str]) -> np.ndarray:
+    def log_likelihood(self, words: list[str], shares: np.ndarray | None = None) -> np.ndarray:
         """Natural log of each word's marginal probability."""
         out = np.empty(len(words))
         for part, codes in self._grouped(words):
             w = self._weights(codes, self._edges(codes))
-            out[part] = self._forward(w, *codes.shape, *self._stems([words[k] for k in part]))[-1]
+            out[part] = self._forward(w, *codes.shape, *self._stems([words[k] for k in part], None if shares is None else shares[part]))[-1]
+        return out
+
+    def after_stem(self, marks: list[str]) -> np.ndarray:
+        """Natural log of the marginal probability of closing marks behind a known word, without the share of that word. A word's probability is that of its pieces and share * exp(this)."""
+        out = np.empty(len(marks))
+        for part, codes in self._grouped(marks, ""):
+            none = np.zeros(len(part), np.int64), np.full(len(part), -np.inf)
+            out[part] = self._forward(self._weights(codes, self._edges(codes)), *codes.shape, *none)[-1] + self.logp[-1]
         return out
 
-    def expected(self, words: list[str]) -> np.ndarray:
+    def expected(self, words: list[str], shares: np.ndarray | None = None) -> np.ndarray:
         """Expected use of each piece, of the fallback and of known beginnings over the words, each taken once."""
         size = len(self.pieces)
         use = np.zeros(size + 2)
@@ -163,7 +177,7 @@ class Lattice:
             length, m = codes.shape
             found = self._edges(codes)
             w = self._weights(codes, found)
-            stem_at, stem_like = self._stems([words[k] for k in part])
+            stem_at, stem_like = self._stems([words[k] for k in part], None if shares is None else shares[part])
             a, b = self._forward(w, length, m, stem_at, stem_like), self._backward(w, length, m)
             for n, e in w.items():
                 post = np.exp(a[: length + 1 - n] + e + b[n:] - a[-1])
@@ -207,30 +221,47 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInArrow(run, "word string, c bigint").groupBy("word").agg(F.sum("c").alias("c"))
 
 
-def fit(counts: DataFrame, kinds: int, stems, path: str, steps: int = FULL_STEPS) -> Lattice:
-    """Spelling lattice fitted to the distinct words of counts. stems: broadcast log shares of frequent words."""
+def with_stems(counts: DataFrame) -> DataFrame:
+    """counts with stem_c: the count of the word that is left without closing marks, null where there is none. One equi-join over distinct words; words without a stem stay out of it."""
+    stem = F.rtrim("word", F.lit(MARKS))
+    marked = (stem != "") & (stem != F.col("word"))
+    known = counts.select(F.col("word").alias("stem"), F.col("c").alias("stem_c"))
+    found = counts.where(marked).withColumn("stem", stem).join(known, "stem", "left").select("word", "c", "stem_c")
+    return found.unionAll(counts.where(~marked).select("word", "c", F.lit(None).cast("bigint").alias("stem_c")))
+
+
+def log_shares(stem_count, words: int) -> np.ndarray:
+    """Log share among words of stems by their counts; not known (0) is -inf."""
+    n = np.asarray(stem_count, np.float64)
+    return np.where(n > 0, np.log(np.maximum(n, 1) / max(1, words)), -np.inf)
+
+
+def fit(counts: DataFrame, kinds: int, words: int, stems, path: str, steps: int = FULL_STEPS) -> Lattice:
+    """Spelling lattice fitted to the distinct words of counts, which have their stems' counts. words: how many in all. stems: broadcast log shares of frequent words."""
     spark = counts.sparkSession
     now = start(path, stems.value)
     if not kinds:
         return now
-    part = counts.where(F.pmod(F.xxhash64("word"), F.lit(-(-kinds // FIRST_WORDS))) == 0).select("word").collect()  # about FIRST_WORDS words
-    words = sorted(r.word for r in part)
-    for _ in range(FIRST_STEPS if words else 0):
-        now = now.refitted(now.expected(words))
+    part = counts.where(F.pmod(F.xxhash64("word"), F.lit(-(-kinds // FIRST_WORDS))) == 0).select("word", "stem_c").collect()  # about FIRST_WORDS words
+    part = sorted((r.word, r.stem_c or 0) for r in part)
+    first, shares = [w for w, _ in part], log_shares([c for _, c in part], words)
+    for _ in range(FIRST_STEPS if part else 0):
+        now = now.refitted(now.expected(first, shares))
     for _ in range(steps):
         sent = spark.sparkContext.broadcast(now.logp)  # as long as the vocabulary
 
         def run(batches, sent=sent):
-            lattice = Lattice(vocabulary(path)[0], sent.value, stems.value)
+            lattice = Lattice(vocabulary(path)[0], sent.value)
             use = np.zeros(len(sent.value))
             for batch in batches:
                 for k in range(0, batch.num_rows, 1 << 15):
-                    use += lattice.expected(batch.column(0).slice(k, 1 << 15).to_pylist())
+                    part = batch.slice(k, 1 << 15)
+                    use += lattice.expected(part.column(0).to_pylist(), log_shares(part.column(1).fill_null(0).to_numpy(), words))
             at = np.flatnonzero(use)
             yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(use[at])], names=["piece", "use"])
 
         use = np.zeros(len(now.logp))
-        for r in counts.select("word").mapInArrow(run, "piece int, use double").groupBy("piece").agg(F.sum("use").alias("use")).collect():  # one row per piece
+        for r in counts.select("word", "stem_c").mapInArrow(run, "piece int, use double").groupBy("piece").agg(F.sum("use").alias("use")).collect():  # one row per piece
             use[r.piece] = r.use
         now = now.refitted(use)
     return now
@@ -258,7 +289,7 @@ def score(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
     learn = F.pmod(crc_of_id(id_col), F.lit(7)) != 2 if learn is None else learn
     rows = docs.select(F.col(id_col).alias("doc_id"), whole_text(text_col).alias("text"), (~learn).alias("held_out"))
     train = rows.where(~F.col("held_out"))
-    counts = stage(word_counts(train), "lm-counts")
+    counts = stage(with_stems(stage(word_counts(train), "lm-counts")), "lm-stems")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     ends = train.count()
     tokens, kinds = total.n + ends, total.v + (ends > 0)
@@ -269,17 +300,18 @@ def score(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
         if upto > HEAD:
             break
         cut = r.c
-    frequent = sorted(((r.word.encode(), r.c) for r in counts.where(F.col("c") >= cut).collect()), key=lambda x: (-x[1], x[0]))  # HEAD rows at most
-    head_count = np.array([c for _, c in frequent], np.int64)
-    stems = spark.sparkContext.broadcast(dict(zip([w for w, _ in frequent], np.log(head_count / max(1, total.n)).tolist(), strict=True)))
-    lattice = fit(counts, total.v, stems, path)
+    frequent = sorted(((r.word.encode(), r.c, r.stem_c or 0) for r in counts.where(F.col("c") >= cut).collect()), key=lambda x: (-x[1], x[0]))  # HEAD rows at most
+    head_count = np.array([c for _, c, _ in frequent], np.int64)
+    stems = spark.sparkContext.broadcast(dict(zip([w for w, _, _ in frequent], np.log(head_count / max(1, total.n)).tolist(), strict=True)))
+    lattice = fit(counts, total.v, total.n, stems, path)
     room = float(tokens + kinds + 1)
     all_words = float(max(1, tokens))
     back = DISCOUNT * total.v / all_words if total.v else 0.99
     end_like = ends / all_words if ends else 0.01
     end_base = float(np.log10((ends + 1) / room))
     whole = np.maximum(head_count - DISCOUNT, 0) / all_words
-    head_like = whole + back * np.exp(lattice.log_likelihood([w.decode() for w, _ in frequent]))
+    head_like = whole + back * np.exp(lattice.log_likelihood([w.decode() for w, _, _ in frequent], log_shares([c for _, _, c in frequent], total.n)))
+    more = len(frequent) < total.v  # words whose counts no task has
     sent = spark.sparkContext.broadcast((lattice.logp, np.log10((head_count + 1) / room), head_like))
 
     def run(batches):
@@ -287,6 +319,7 @@ def score(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
         lattice = Lattice(vocabulary(path)[0], logp, stems.value)
         place = {w: k for k, w in enumerate(stems.value)}
         young: dict[bytes, float] = {}
+        ending: dict[str, float] = {}
         for batch in batches:
             for at in range(0, batch.num_rows, 128):
                 part = batch.slice(at, 128)
@@ -302,7 +335,14 @@ def score(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
                 if len(young) + len(fresh) > 300_000:
                     young, fresh = {}, list(strange)
                 young.update(zip(fresh, lattice.log_likelihood([w.decode() for w in fresh]).tolist(), strict=True))
-                n, known, b, s, rest = [], [], [], [], [[] for _ in range(4)]
+                # words whose stem is not frequent: whether it is known shows in a join
+                open_stem = {w: stem for w in strange if (stem := stem_of(w.decode())) and stem.encode() not in place} if more else {}
+                marks = {w: w.decode()[len(stem) :] for w, stem in open_stem.items()}
+                if new := sorted(set(marks.values()) - ending.keys()):
+                    if len(ending) + len(new) > 100_000:
+                        ending, new = {}, sorted(set(marks.values()))
+                    ending.update(zip(new, lattice.after_stem(new).tolist(), strict=True))
+                n, known, b, s, rest, met = [], [], [], [], [[] for _ in range(4)], [[] for _ in range(6)]
                 for ids, local in found:
                     at_ = np.arange(len(ids), dtype=np.float64)
                     own = own_weight(at_)
@@ -315,24 +355,38 @@ def score(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
                     closing = np.log10((1 - own_weight(float(len(ids)))) * end_like)
                     s.append(float(np.log10((1 - own[hit]) * like[k] + said[hit]).sum() + closing))
                     where = -1 - ids[~hit]
-                    names = [w.decode() for w in local]
-                    spelled = np.array([young[w] for w in local])
-                    rest[0].append([names[i] for i in where])
-                    rest[1].append(spelled[where] if len(where) else spelled)
-                    rest[2].append(own[~hit])
-                    rest[3].append(said[~hit])
-                numbers = [pa.array(x, pa.list_(pa.float64())) for x in rest[1:]]
-                cols = [part.column(0), part.column(2), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(b, pa.float64()), pa.array(s, pa.float64()), pa.array(rest[0], pa.list_(pa.string())), *numbers]
-                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "held_out", "n", "known", "base", "like", "word", "spelled", "own", "said"])
-
-    schema = f"doc_id {ident}, held_out boolean, n bigint, known bigint, base double, like double, word array<string>, spelled array<double>, own array<double>, said array<double>"
+                    words = list(local)
+                    names = [w.decode() for w in words]
+                    spelled = np.array([young[w] for w in words], np.float64)
+                    is_open = np.array([w in open_stem for w in words], bool)[where] if words else np.zeros(0, bool)
+                    for into, mine in ((rest, ~is_open), (met, is_open)):
+                        into[0].append([names[i] for i in where[mine]])
+                        into[1].append(spelled[where[mine]] if words else spelled)
+                        into[2].append(own[~hit][mine])
+                        into[3].append(said[~hit][mine])
+                    met[4].append([open_stem[words[i]] for i in where[is_open]])
+                    met[5].append(np.array([ending[marks[words[i]]] for i in where[is_open]], np.float64))
+                lists = [pa.array(x, pa.list_(pa.string() if k in (0, 4, 8) else pa.float64())) for k, x in enumerate([*rest, *met])]
+                cols = [part.column(0), part.column(2), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(b, pa.float64()), pa.array(s, pa.float64()), *lists]
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "held_out", "n", "known", "base", "like", *plain, *pending])
+
+    plain = ["word", "spelled", "own", "said"]
+    pending = ["word2", "spelled2", "own2", "said2", "stem", "after"]
+    lists = ", ".join(f"{c} array<{'string' if c in ('word', 'word2', 'stem') else 'double'}>" for c in plain + pending)
+    schema = f"doc_id {ident}, held_out boolean, n bigint, known bigint, base double, like double, {lists}"
     done = stage(rows.select("doc_id", "text", "held_out").mapInArrow(run, schema).withColumn("row", F.monotonically_increasing_id()), "lm-documents")
-    rare = done.select("row", F.inline(F.arrays_zip("word", "spelled", "own", "said")))
-    tail = counts.where(F.col("c") < cut)
+    rare = done.select("row", F.inline(F.arrays_zip(*plain))).withColumn("p", F.exp("spelled"))
+    tail = counts.where(F.col("c") < cut).select("word", "c")
+    if more:
+        # the path over a known stem, which only that join can give, is added to the paths over pieces
+        part = done.select("row", F.inline(F.arrays_zip(*pending))).toDF("row", *plain, "stem", "after")
+        part = part.join(tail.select(F.col("word").alias("stem"), F.col("c").alias("stem_c")), "stem", "left")
+        p = F.exp("spelled") + F.coalesce("stem_c", F.lit(0)) / float(max(1, total.n)) * F.exp("after")
+        rare = rare.unionByName(part.select("row", *plain, p.alias("p")))
     c = F.coalesce("c", F.lit(0))
-    like = F.log10((1 - F.col("own")) * (F.greatest(c - DISCOUNT, F.lit(0.0)) / all_words + back * F.exp("spelled")) + F.col("said"))
+    like = F.log10((1 - F.col("own")) * (F.greatest(c - DISCOUNT, F.lit(0.0)) / all_words + back * F.col("p")) + F.col("said"))
     met = rare.join(tail, "word", "left").groupBy("row").agg(F.sum((c > 0).cast("bigint")).alias("more"), F.sum(F.log10((c + 1) / F.lit(room))).alias("more_base"), F.sum(like).alias("more_like"))
-    full = done.drop("word", "spelled", "own", "said").join(met, "row", "left")
+    full = done.drop(*plain, *pending).join(met, "row", "left")
     nothing = F.lit(0.0)
     return full.select(
         "doc_id",

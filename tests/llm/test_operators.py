@@ -141,6 +141,18 @@ def test_lattice_scores(spark):
     assert all((zlib.crc32(str(r.doc_id).encode()) % 7 == 2) == r.held_out and r.score < 0 for r in got)
 
 
+def test_lattice_stems_do_not_depend_on_head(spark, monkeypatch):
+    """Few or many words sent to the tasks: the same scores, as known stems have their edges either way."""
+    rows = [(k, f"common common common, rare{k % 40} rare{k % 40}. odd{k}, odd{k} odd{k + 1}!? odd{k + 1}") for k in range(60)]
+    path = vocabulary_path("piece_bpe_32k.model")
+    want = {r.doc_id: r for r in subword_lattice.score(docs(spark, rows), path).collect()}
+    for head in (0, 1, 20):
+        monkeypatch.setattr(subword_lattice, "HEAD", head)
+        got = {r.doc_id: r for r in subword_lattice.score(docs(spark, rows), path).collect()}
+        for i, r in want.items():
+            assert got[i].n_known == r.n_known and abs(got[i].score - r.score) < 1e-6 and abs(got[i].base_score - r.base_score) < 1e-6, (head, i)
+
+
 @pytest.mark.xfail(reason="open: on small tables held-out texts score below the base, which counts every unseen word as one and the same token; figures in the README")
 def test_lattice_beats_base(spark):
     got = subword_lattice.score(spark.read.parquet(f"{SF}/documents.parquet"), vocabulary_path("piece_bpe_32k.model")).where("held_out")
