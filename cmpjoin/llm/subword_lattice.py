@@ -3,7 +3,7 @@
 A word's lattice has an edge for every piece of an existing subword vocabulary that fits, one for the word as a whole if it was counted in training, and one
 for the known word that is left when closing marks are taken off. The forward recursion sums all paths in log space, for all words of one length at once. No
 piece is added to the vocabulary or removed; its scores (by rank) are starting weights, and expectation maximisation fits the pieces' probabilities
-to the distinct training words, first to a hash-chosen part of them and then to all, where they lie. A character outside the vocabulary is spelled in bytes: a
+to all distinct training words in every step, where they lie; their edges are found once and kept with them. A character outside the vocabulary is spelled in bytes: a
 fallback piece, whose probability is fitted too, then each byte with probability 1/256.
 
 Counts and spelling are weighed by absolute discounting: a word counted c times has (c - D) / N as a whole, and the mass D * V / N thus freed is
@@ -32,12 +32,14 @@ from .shared import crc_of_id, stage, whole_text
 
 #: Most words whose counts are sent to all tasks.
 HEAD = 1 << 18
-#: About how many distinct words the first fitting steps run on, and how many steps.
-FIRST_WORDS, FIRST_STEPS = 1 << 16, 8
+#: Fitting steps, each over all distinct training words.
+STEPS = 9
 #: Taken off each count; largest weight of the document's own words; number of words at which that weight is half reached.
 DISCOUNT, OWN_WEIGHT, OWN_HALF = 0.75, 0.3, 20.0
-#: Fitting steps over all training words.
-FULL_STEPS = 1
+#: Words longer than this keep no edges, nor do words of smaller probability than this in linear space count by them: they are summed in log space.
+LONGEST, LEAST = 256, 1e-290
+#: Words and bytes of edges fitted together.
+FITTED, FITTED_BYTES = 1 << 16, 1 << 24
 #: Words longer than this are handled one at a time.
 LONG = 40
 TOGETHER = 4096
@@ -187,6 +189,71 @@ class Lattice:
             use[-1] += np.exp(stem_like + b[stem_at, np.arange(m)] - a[-1]).sum()
         return use
 
+    def edge_list(self, words: list[str], known: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(edges per word, edges in the order of words) as piece << 32 | end << 16 | start. known: whether a word's stem is counted. Behind the pieces come the fallback of 1 to 4 bytes and the stem."""
+        size = len(self.pieces)
+        edges, owners = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+
+        def add(piece, end, start, owner):
+            edges.append(piece.astype(np.uint64) << np.uint64(32) | end.astype(np.uint64) << np.uint64(16) | start.astype(np.uint64))
+            owners.append(owner)
+
+        short = [k for k, word in enumerate(words) if len(word) < LONGEST]
+        for part, codes in self._grouped([words[k] for k in short]):
+            mine = np.array([short[k] for k in part])
+            found = self._edges(codes)
+            for n, piece in found.items():
+                at, k = np.nonzero(piece >= 0)
+                add(piece[at, k], at + n, at, mine[k])
+            at, k = np.nonzero(found[1] < 0) if 1 in found else np.indices(codes.shape).reshape(2, -1)
+            c = codes[at, k]
+            add(size + (c > 0x7F) + (c > 0x7FF).astype(np.int64) + (c > 0xFFFF), at + 1, at, mine[k])
+        stem = np.array([k for k in short if known[k]], np.int64)
+        add(np.full(len(stem), size + 4), np.array([len(stem_of(words[k])) + 1 for k in stem], np.int64), np.zeros(len(stem)), stem)
+        owner = np.concatenate(owners)
+        order = np.argsort(owner, kind="stable")
+        return np.bincount(owner, minlength=len(words)), np.concatenate(edges)[order]
+
+    def expected_by_edges(self, sizes: np.ndarray, counts: np.ndarray, edges: np.ndarray, shares: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The same as expected, from edge lists. sizes: places in each word; shares: log share of its stem. Also the words that are too improbable for linear space, which are not in the sum."""
+        pieces, m = len(self.pieces), len(sizes)
+        if not m:
+            return np.zeros(pieces + 2), np.empty(0, np.int64)
+        order = np.argsort(-sizes, kind="stable")
+        rank = np.empty(m, np.int64)
+        rank[order] = np.arange(m)
+        sizes = sizes[order]
+        owner = np.repeat(rank, counts)
+        piece = (edges >> np.uint64(32)).astype(np.int64)
+        end, start = (edges >> np.uint64(16)).astype(np.uint16), edges.astype(np.uint16)
+        weight = np.concatenate([np.exp(self.logp[:-2]), np.exp(self.logp[-2]) * 256.0 ** -np.arange(1, 5), np.exp(self.logp[-1:])])[piece]
+        stem = piece == pieces + 4
+        weight[stem] *= np.exp(shares[order][owner[stem]])
+        longest = int(sizes[0])
+        words = m - np.searchsorted(sizes[::-1], np.arange(longest + 2))  # how many reach each place; longer words come first
+        off = np.concatenate([[0], np.cumsum(words)])
+        src, dst = off[start] + owner, off[end] + owner
+        last = off[sizes] + np.arange(m)
+        a, b = np.zeros(off[-1]), np.zeros(off[-1])
+        a[:m] = b[last] = 1.0
+        by = np.argsort(end, kind="stable")
+        cut = np.searchsorted(end[by], np.arange(longest + 2))
+        who, into, w = owner[by], src[by], weight[by]
+        for j in range(1, longest + 1):
+            e = slice(cut[j], cut[j + 1])
+            a[off[j] : off[j + 1]] = np.bincount(who[e], a[into[e]] * w[e], words[j])
+        by = np.argsort(start, kind="stable")
+        cut = np.searchsorted(start[by], np.arange(longest + 1))
+        who, into, w = owner[by], dst[by], weight[by]
+        for i in range(longest - 1, -1, -1):
+            e = slice(cut[i], cut[i + 1])
+            b[off[i] : off[i] + words[i + 1]] = np.bincount(who[e], b[into[e]] * w[e], words[i + 1])
+        total = a[last]
+        fine = total > LEAST
+        post = a[src] * weight * b[dst] * np.where(fine, 1 / np.where(fine, total, 1.0), 0.0)[owner]
+        use = np.bincount(piece, post, pieces + 5)
+        return np.concatenate([use[:pieces], [use[pieces:-1].sum(), use[-1]]]), order[~fine]
+
     def refitted(self, use: np.ndarray) -> Lattice:
         """Probabilities from expected use; every piece keeps a little."""
         kept = use + 0.01
@@ -236,32 +303,57 @@ def log_shares(stem_count, words: int) -> np.ndarray:
     return np.where(n > 0, np.log(np.maximum(n, 1) / max(1, words)), -np.inf)
 
 
-def fit(counts: DataFrame, kinds: int, words: int, stems, path: str, steps: int = FULL_STEPS) -> Lattice:
-    """Spelling lattice fitted to the distinct words of counts, which have their stems' counts. words: how many in all. stems: broadcast log shares of frequent words."""
+def with_edges(counts: DataFrame, path: str) -> DataFrame:
+    """counts with the edges of each word's lattice, which are the same in every fitting step."""
+
+    def run(batches):
+        lattice = start(path)
+        for batch in batches:
+            words = batch.column(0).to_pylist()
+            many, edges = lattice.edge_list(words, batch.column(2).fill_null(0).to_numpy() > 0)
+            at = pa.py_buffer(np.concatenate([[0], np.cumsum(many * 8)]).astype(np.int32))
+            cols = [*batch.columns, pa.Array.from_buffers(pa.binary(), len(words), [None, at, pa.py_buffer(edges)])]
+            yield pa.RecordBatch.from_arrays(cols, names=["word", "c", "stem_c", "edges"])
+
+    return counts.select("word", "c", "stem_c").mapInArrow(run, "word string, c bigint, stem_c bigint, edges binary")
+
+
+def fit(counts: DataFrame, kinds: int, words: int, stems, path: str, steps: int = STEPS) -> Lattice:
+    """Spelling lattice fitted to the distinct words of counts, which have their stems' counts and their edges. words: how many in all. stems: broadcast log shares of frequent words."""
     spark = counts.sparkSession
     now = start(path, stems.value)
-    if not kinds:
-        return now
-    part = counts.where(F.pmod(F.xxhash64("word"), F.lit(-(-kinds // FIRST_WORDS))) == 0).select("word", "stem_c").collect()  # about FIRST_WORDS words
-    part = sorted((r.word, r.stem_c or 0) for r in part)
-    first, shares = [w for w, _ in part], log_shares([c for _, c in part], words)
-    for _ in range(FIRST_STEPS if part else 0):
-        now = now.refitted(now.expected(first, shares))
-    for _ in range(steps):
+    for _ in range(steps if kinds else 0):
         sent = spark.sparkContext.broadcast(now.logp)  # as long as the vocabulary
 
         def run(batches, sent=sent):
             lattice = Lattice(vocabulary(path)[0], sent.value)
             use = np.zeros(len(sent.value))
+            held: list = []
+
+            def add():
+                texts = [w for b in held for w in b.column(0).to_pylist()]
+                shares = log_shares(np.concatenate([b.column(1).fill_null(0).to_numpy() for b in held]), words)
+                lists = [e for b in held for e in b.column(2).to_pylist()]
+                many = np.array([len(e) // 8 for e in lists])
+                by = np.flatnonzero(many)
+                sizes = np.array([len(texts[k]) + 1 for k in by], np.int64)
+                part, rest = lattice.expected_by_edges(sizes, many[by], np.frombuffer(b"".join(lists), np.uint64), shares[by])
+                rest = np.concatenate([by[rest], np.flatnonzero(many == 0)])
+                return part + lattice.expected([texts[k] for k in rest], shares[rest])
+
             for batch in batches:
-                for k in range(0, batch.num_rows, 1 << 15):
-                    part = batch.slice(k, 1 << 15)
-                    use += lattice.expected(part.column(0).to_pylist(), log_shares(part.column(1).fill_null(0).to_numpy(), words))
+                for k in range(0, batch.num_rows, 2048):
+                    held.append(batch.slice(k, 2048))
+                    if sum(b.num_rows for b in held) >= FITTED or sum(b.nbytes for b in held) >= FITTED_BYTES:
+                        use += add()
+                        held.clear()
+            if held:
+                use += add()
             at = np.flatnonzero(use)
             yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(use[at])], names=["piece", "use"])
 
         use = np.zeros(len(now.logp))
-        for r in counts.select("word", "stem_c").mapInArrow(run, "piece int, use double").groupBy("piece").agg(F.sum("use").alias("use")).collect():  # one row per piece
+        for r in counts.select("word", "stem_c", "edges").mapInArrow(run, "piece int, use double").groupBy("piece").agg(F.sum("use").alias("use")).collect():  # one row per piece
             use[r.piece] = r.use
         now = now.refitted(use)
     return now
@@ -289,7 +381,7 @@ def score(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
     learn = F.pmod(crc_of_id(id_col), F.lit(7)) != 2 if learn is None else learn
     rows = docs.select(F.col(id_col).alias("doc_id"), whole_text(text_col).alias("text"), (~learn).alias("held_out"))
     train = rows.where(~F.col("held_out"))
-    counts = stage(with_stems(stage(word_counts(train), "lm-counts")), "lm-stems")
+    counts = stage(with_edges(with_stems(stage(word_counts(train), "lm-counts")), path), "lm-stems")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     ends = train.count()
     tokens, kinds = total.n + ends, total.v + (ends > 0)

@@ -153,6 +153,27 @@ def test_lattice_stems_do_not_depend_on_head(spark, monkeypatch):
             assert got[i].n_known == r.n_known and abs(got[i].score - r.score) < 1e-6 and abs(got[i].base_score - r.base_score) < 1e-6, (head, i)
 
 
+def test_lattice_fits_all_words(spark, monkeypatch):
+    """Scores are those of nine steps over all distinct training words, summed in log space, whatever sample sizes are set."""
+    monkeypatch.setattr(subword_lattice, "FIRST_WORDS", 16, raising=False)
+    path = vocabulary_path("piece_bpe_32k.model")
+    rows = [(k, f"alpha{k} beta{k}, alpha{k}. 漢{k} é\U0001f600{k} " + ("z\u0378" * 90 if k == 3 else "q" * 5000 if k == 4 else "")) for k in range(60)]
+    count = {}
+    for _, t in rows:
+        for w in words(t):
+            count[w] = count.get(w, 0) + 1
+    n = sum(count.values())
+    stems = {w.encode(): float(np.log(c / n)) for w, c in count.items()}
+    want = subword_lattice.start(path, stems)
+    for _ in range(9):
+        want = want.refitted(want.expected(sorted(count)))
+    got = []
+    real = subword_lattice.fit
+    monkeypatch.setattr(subword_lattice, "fit", lambda *a, **k: got.append(real(*a, **k)) or got[-1])
+    subword_lattice.score(docs(spark, rows), path, learn=F.lit(True))
+    assert np.abs(got[0].logp - want.logp).max() < 1e-6
+
+
 @pytest.mark.xfail(reason="open: on small tables held-out texts score below the base, which counts every unseen word as one and the same token; figures in the README")
 def test_lattice_beats_base(spark):
     got = subword_lattice.score(spark.read.parquet(f"{SF}/documents.parquet"), vocabulary_path("piece_bpe_32k.model")).where("held_out")
