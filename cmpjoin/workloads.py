@@ -35,9 +35,9 @@ i as (select dst as node, count(*) as deg from succ group by dst)"""
 HANDOFF_SQL = """h as (select * from (select user_id as p1, lead(user_id) over (partition by event_type order by ts, event_id) as p2, ts as t, value as v from events) where p1 <> p2)"""
 
 
-def path(spark: SparkSession, sf_dir: str, length: int, extra: dict[int, tuple[str, ...]]) -> CompQuery:
+def path(spark: SparkSession, sf_dir: str, length: int, extra: dict[int, tuple[str, ...]], returned_only: bool = True) -> CompQuery:
     """Path x1 .. x(length+1). extra: per edge number the degrees that it carries, such as o1 (out-degree of x1) or i4 (in-degree of x4)."""
-    edges = succ(spark, sf_dir)
+    edges = succ(spark, sf_dir, returned_only)
     deg = {"o": degrees(edges, "src"), "i": degrees(edges, "dst")}
     q = query()
     for e in range(1, length + 1):
@@ -70,32 +70,32 @@ W5_EXTRA = {1: ("o1",), 2: ("o2",), 3: ("i4",), 4: ("i5",)}
 W11_EXTRA = {1: ("o1",), 3: ("o4",), 4: ("i5",)}
 
 
-def w1(spark, sf_dir, k=5) -> CompQuery:
-    return path(spark, sf_dir, 3, W1_EXTRA).cmp(f"o1 + {k}", "<=", "i4")
+def w1(spark, sf_dir, k=5, returned_only=True) -> CompQuery:
+    return path(spark, sf_dir, 3, W1_EXTRA, returned_only).cmp(f"o1 + {k}", "<=", "i4")
 
 
-def w2(spark, sf_dir) -> CompQuery:
-    """Two transitive triangles joined by a handle of two edges, product of out-degrees of the left not above that of the right."""
-    edges = succ(spark, sf_dir)
+def w2(spark, sf_dir, k=0, returned_only=True) -> CompQuery:
+    """Two transitive triangles joined by a handle of two edges, product of out-degrees of the left, and k, not above that of the right."""
+    edges = succ(spark, sf_dir, returned_only)
     out = degrees(edges, "src")
     t = triangles(edges)
     for n in ("x1", "x2", "x3"):
         t = t.join(out.select(F.col("node").alias(n), F.col("deg").alias("d" + n)), n)
     t = t.select("x1", "x2", "x3", F.expr("dx1 * dx2 * dx3").alias("w"))
     q = query().rel("left", t, {"x1": "x1", "x2": "x2", "x3": "x3", "wl": "w"}).rel("h1", edges, {"x3": "src", "m": "dst"})
-    return q.rel("h2", edges, {"m": "src", "y1": "dst"}).rel("right", t, {"y1": "x1", "y2": "x2", "y3": "x3", "wr": "w"}).cmp("wl", "<=", "wr")
+    return q.rel("h2", edges, {"m": "src", "y1": "dst"}).rel("right", t, {"y1": "x1", "y2": "x2", "y3": "x3", "wr": "w"}).cmp(f"wl + {k}" if k else "wl", "<=", "wr")
 
 
-def w3(spark, sf_dir, k=5) -> CompQuery:
-    return path(spark, sf_dir, 3, W3_EXTRA).cmp(f"o1 + {k}", "<=", "i4").cmp("o1 + 2", "<=", "o3")
+def w3(spark, sf_dir, k=5, returned_only=True) -> CompQuery:
+    return path(spark, sf_dir, 3, W3_EXTRA, returned_only).cmp(f"o1 + {k}", "<=", "i4").cmp("o1 + 2", "<=", "o3")
 
 
-def w4(spark, sf_dir) -> CompQuery:
-    return path(spark, sf_dir, 5, W4_EXTRA).cmp("o1 + 6", "<=", "i4").cmp("o3 + 6", "<=", "i6")
+def w4(spark, sf_dir, returned_only=True) -> CompQuery:
+    return path(spark, sf_dir, 5, W4_EXTRA, returned_only).cmp("o1 + 6", "<=", "i4").cmp("o3 + 6", "<=", "i6")
 
 
-def w5(spark, sf_dir) -> CompQuery:
-    return path(spark, sf_dir, 4, W5_EXTRA).cmp("o1 + 6", "<=", "i4").cmp("o2 + 6", "<=", "i5")
+def w5(spark, sf_dir, returned_only=True) -> CompQuery:
+    return path(spark, sf_dir, 4, W5_EXTRA, returned_only).cmp("o1 + 6", "<=", "i4").cmp("o2 + 6", "<=", "i5")
 
 
 def w6(spark, sf_dir) -> CompQuery:
@@ -178,8 +178,8 @@ def w10(spark, sf_dir) -> CompQuery:
     return q.cmp("total / 100", "<=", "price").cmp("200 * size", "<=", "sbal").cmp("50 * sbal", "<=", "total")
 
 
-def w11(spark, sf_dir) -> CompQuery:
-    return path(spark, sf_dir, 4, W11_EXTRA).cmp("o1 + 3", "<=", "o4").cmp("o1", ">=", "i5 + 3")
+def w11(spark, sf_dir, returned_only=True) -> CompQuery:
+    return path(spark, sf_dir, 4, W11_EXTRA, returned_only).cmp("o1 + 3", "<=", "o4").cmp("o1", ">=", "i5 + 3")
 
 
 def w11_heavy_light(spark, sf_dir, threshold: int | None = 6) -> tuple[CompQuery, CompQuery]:
@@ -187,9 +187,9 @@ def w11_heavy_light(spark, sf_dir, threshold: int | None = 6) -> tuple[CompQuery
     return heavy_light(w11(spark, sf_dir), "r2", "x2", (("r1",), ("r2", "r3"), ("r4",)), (("r1", "r2"), ("r3",), ("r4",)), threshold)
 
 
-def w12(spark, sf_dir) -> CompQuery:
+def w12(spark, sf_dir, returned_only=True) -> CompQuery:
     """The projected form, with the projection of a bag as an extra relation."""
-    return auxiliary(bag(w11(spark, sf_dir), ("r2", "r3")), "r2+r3", ("x2", "x4"), "u").select("x2", "x4")
+    return auxiliary(bag(w11(spark, sf_dir, returned_only), ("r2", "r3")), "r2+r3", ("x2", "x4"), "u").select("x2", "x4")
 
 
 def w13(spark, sf_dir) -> CompQuery:
@@ -210,9 +210,9 @@ def w14(spark, sf_dir) -> CompQuery:
     return w14a(spark, sf_dir).cmp("sbal", ">=", "cbal + 6000")
 
 
-def w15(spark, sf_dir) -> CompQuery:
+def w15(spark, sf_dir, returned_only=True) -> CompQuery:
     """A path whose ends are forced to be equal by two comparisons through an identity relation: the directed triangle."""
-    edges = succ(spark, sf_dir)
+    edges = succ(spark, sf_dir, returned_only)
     q = query()
     for k in (1, 2, 3):
         q = q.rel(f"r{k}", edges, {f"x{k}": "src", f"x{k + 1}": "dst"})
@@ -259,11 +259,36 @@ for _k in (0, 3, 5, 7):
 SQL["w11_heavy_light"] = SQL["w11"]
 
 
+def over_all(sql: str) -> str:
+    """The same over the lines of every return flag."""
+    return sql.replace(" where l_returnflag = 'R'", "")
+
+
+#: Sweeps of k over the whole edge table, and of W2 over both.
+ALL_K, W2_K, W2_ALL_K = (0, 8, 16, 24), (8, 64), (0, 4000, 16000)
+for _k in ALL_K:
+    SQL[f"w1_all_k{_k}"] = over_all(path_sql(3, W1_EXTRA, f"o1 + {_k} <= i4"))
+    SQL[f"w3_all_k{_k}"] = over_all(path_sql(3, W3_EXTRA, f"o1 + {_k} <= i4 and o1 + 2 <= o3"))
+for _k in W2_K:
+    SQL[f"w2_k{_k}"] = SQL["w2"].replace("l.w <= r.w", f"l.w + {_k} <= r.w")
+for _k in W2_ALL_K:
+    SQL[f"w2_all_k{_k}"] = over_all(SQL["w2"].replace("l.w <= r.w", f"l.w + {_k} <= r.w"))
+SQL["w15_all"] = over_all(SQL["w15"])
+
+
 def queries() -> dict:
     found = {n: (lambda spark, sf, b=b: evaluate(b(spark, sf))) for n, b in BUILDERS.items()}
     for k in (0, 3, 7):
         found[f"w1_k{k}"] = lambda spark, sf, k=k: evaluate(w1(spark, sf, k))
         found[f"w3_k{k}"] = lambda spark, sf, k=k: evaluate(w3(spark, sf, k))
+    for k in ALL_K:
+        found[f"w1_all_k{k}"] = lambda spark, sf, k=k: evaluate(w1(spark, sf, k, returned_only=False))
+        found[f"w3_all_k{k}"] = lambda spark, sf, k=k: evaluate(w3(spark, sf, k, returned_only=False))
+    for k in W2_K:
+        found[f"w2_k{k}"] = lambda spark, sf, k=k: evaluate(w2(spark, sf, k))
+    for k in W2_ALL_K:
+        found[f"w2_all_k{k}"] = lambda spark, sf, k=k: evaluate(w2(spark, sf, k, returned_only=False))
+    found["w15_all"] = lambda spark, sf: evaluate(w15(spark, sf, returned_only=False))
     found["w5p"] = lambda spark, sf: evaluate(w5(spark, sf).select("x1", "x2"))
     found["w8"] = lambda spark, sf: aggregate(w8(spark, sf), ["nation", "priority"], [F.count(F.lit(1)).alias("n")])
     found["w11_heavy_light"] = lambda spark, sf: evaluate_disjoint(list(w11_heavy_light(spark, sf)))

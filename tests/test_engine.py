@@ -95,6 +95,24 @@ def test_workload(spark, name):
     assert bag_of(got) == Counter(tuple(row[i] for i in at) for row in r.fetchall())
 
 
+@pytest.mark.parametrize("name", ["w1_all_k0", "w1_all_k8", "w3_all_k8", "w2_k8", "w2_all_k0", "w15_all"])
+def test_whole_edge_table(spark, tmp_path, name):
+    """Graph workloads over lines of every flag, on a small table that the SQL can join."""
+    rnd = random.Random(3)
+    lines = [(o, n, rnd.randint(1, 14), rnd.choice("RAN")) for o in range(22) for n in range(rnd.randint(2, 6))]
+    lines += [(100 + k, n, p, "R") for k, pair in enumerate([(1, 2), (2, 3), (1, 3), (3, 4), (4, 1), (3, 1)]) for n, p in enumerate(pair)]
+    lines += [(200 + k, n, p, "A") for k in range(1, 15) for n, p in enumerate((k, 20))]
+    lines += [(300 + k, n, rnd.randint(1, 7), "R") for k in range(9) for n in range(3)]
+    spark.createDataFrame(lines, "l_orderkey bigint, l_linenumber int, l_partkey bigint, l_returnflag string").write.parquet(f"{tmp_path}/lineitem.parquet")
+    c = duckdb.connect()
+    c.execute(f"create view lineitem as select * from '{tmp_path}/lineitem.parquet/*.parquet'")
+    got = workloads.queries()[name](spark, str(tmp_path))
+    columns = sorted(got.columns)
+    want = Counter(c.execute(f"select {', '.join(columns)} from ({workloads.oracle_sql()[name]})").fetchall())
+    assert bag_of(got) == want
+    assert want
+
+
 def test_block_mode_has_no_nested_loop(spark):
     df = evaluate(workloads.w13(spark, SF), "block")
     plan = df._jdf.queryExecution().executedPlan().toString()
