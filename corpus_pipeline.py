@@ -45,7 +45,7 @@ STAGES = [
     ("mixing sources to target weights", to_weights),
     ("BPE encoding and decoding", tokens),
 ]
-#: SQL can express neither the classifier nor the encoder; the pipeline is tested against brute force instead.
+#: SQL can express neither the classifier nor the encoder; no test runs the pipeline against brute force yet.
 ORACLE_SQL = None
 
 
