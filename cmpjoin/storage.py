@@ -9,15 +9,18 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, which driver and executors share; a folder of our own only where it is unset."""
-    at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    """spark.checkpoint.dir, which driver and executors share; a folder of our own only where it is unset and the master is local."""
+    sc = spark.sparkContext
+    at = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
     if at:
         return at.rstrip("/")
-    known = spark.sparkContext._jsc.sc().getCheckpointDir()
+    known = sc._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get().rstrip("/")
+    if not sc.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir is unset: a cluster needs a folder that all its machines see")
     own = "file://" + tempfile.mkdtemp(prefix="cmpjoin-")
-    spark.sparkContext.setCheckpointDir(own)
+    sc.setCheckpointDir(own)
     return own
 
 
@@ -26,7 +29,19 @@ def fresh_path(spark: SparkSession, label: str) -> str:
 
 
 def stage(df: DataFrame, label: str = "stage") -> DataFrame:
-    """Write df once and read it back: later uses share the result, and lineage ends here."""
+    """Write df to the shared folder and read it back: it is computed once, later uses share it, lineage ends here and lost executors cost nothing."""
     path = fresh_path(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._staged_at = path
+    return out
+
+
+def release(*staged: DataFrame) -> None:
+    """Delete what stage wrote, once nothing that is still to be computed reads it. Others than results of stage are left alone."""
+    for df in staged:
+        path = df.__dict__.pop("_staged_at", None)
+        if path:
+            spark = df.sparkSession
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
