@@ -17,56 +17,18 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.ml.feature import Bucketizer
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import partitions, whole_text
+from .shingles import WORDS, shingle_hashes, shingle_sets
 
 K = 256
-WORDS = 5
 
 
-class WordHash(dict):
-    """64-bit hash of each word; forgets all when it holds a million words."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 1_000_000:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
-
-
-def mix(h: np.ndarray) -> np.ndarray:
-    """Spread of a 64-bit value by shifts and odd factors."""
-    h = h ^ (h >> np.uint64(30))
-    h = h * np.uint64(0xBF58476D1CE4E5B9)
-    h ^= h >> np.uint64(27)
-    h *= np.uint64(0x94D049BB133111EB)
-    h ^= h >> np.uint64(31)
-    return h
-
-
-def shingle_hashes(text: str, words: int = WORDS, memo: WordHash | None = None) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the text's shingles."""
-    tokens = text.encode().lower().split()
-    if not tokens:
-        return np.empty(0, np.uint64)
-    memo = WordHash() if memo is None else memo
-    w = np.fromiter(map(memo.__getitem__, tokens), np.uint64, len(tokens))
-    width = min(words, len(w))
-    n = len(w) - width + 1
-    h = np.full(n, width, np.uint64)
-    for k in range(width):
-        h *= np.uint64(0x9E3779B97F4A7C15)
-        h += w[k : k + n]
-        h ^= h >> np.uint64(29)
-    return np.unique(mix(h))
-
-
-def sketch(text: str, k: int = K, words: int = WORDS, memo: WordHash | None = None) -> np.ndarray:
-    return shingle_hashes(text, words, memo)[:k]
+def sketch(text: str, k: int = K, words: int = WORDS) -> np.ndarray:
+    return shingle_hashes(text, words)[:k]
 
 
 def merge(a: np.ndarray, b: np.ndarray, k: int = K) -> np.ndarray:
@@ -116,9 +78,8 @@ def fingerprints(docs: DataFrame, k: int = K, words: int = WORDS, id_col: str =
     ident = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):
-        memo = WordHash()
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([as_string(sketch(t.as_py(), k, words, memo)) for t in batch.column(1)], pa.string())], names=["doc_id", "fingerprint"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([as_string(s[:k]) for s in shingle_sets(batch.column(1), words)], pa.string())], names=["doc_id", "fingerprint"])
 
     return docs.select(docs[id_col].alias("doc_id"), whole_text(text_col).alias("text")).mapInArrow(run, f"doc_id {ident}, fingerprint string")
 
@@ -173,14 +134,13 @@ def neighbour_likeness(docs: DataFrame, k: int = K, words: int = WORDS, id_col:
     ordered = sent.repartition(parts, "bucket").sortWithinPartitions("bucket", "role", "doc_id", tie)
 
     def run(batches):
-        memo = WordHash()
         held = None  # bucket, id, text, sketch
         out: list[tuple] = []
 
         def pair(now, following_text, following):
             _, ident_, text, own = now
             edited = edited_text(text, following_text)
-            other = sketch(edited, k, words, memo)
+            other = sketch(edited, k, words)
             out.append((ident_, len(text), hashlib.sha256(edited.encode()).hexdigest(), as_string(own), as_string(other), resemblance(own, other, k), resemblance(own, following, k)))
 
         closed = -1
@@ -189,7 +149,7 @@ def neighbour_likeness(docs: DataFrame, k: int = K, words: int = WORDS, id_col:
                 if role and closed == b:
                     continue  # of equal first ids, the first is the successor
                 text = t.as_py()
-                own = sketch(text, k, words, memo)
+                own = sketch(text, k, words)
                 if held is not None and held[0] == b:
                     pair(held, text, own)
                 if role:

@@ -61,8 +61,9 @@ def test_jaccard_join_against_brute_force(spark):
     assert got == brute_components(rows)
 
 
-@pytest.mark.parametrize("slice_, pairs, cells", [(4, 4, 1 << 22), (1024, 0, 1 << 6)])
-def test_group_slices(spark, monkeypatch, slice_, pairs, cells):
+@pytest.mark.parametrize("slice_, pairs, cells, rows_a_slice", [(4, 4, 1 << 20, 100_000), (1024, 0, 1 << 6, 3), (4, 4, 1 << 20, 1)])
+def test_group_slices(spark, monkeypatch, slice_, pairs, cells, rows_a_slice):
+    monkeypatch.setattr(parity_join, "SLICE_ROWS", rows_a_slice)
     monkeypatch.setattr(parity_join, "GROUP_SLICE", slice_)
     monkeypatch.setattr(parity_join, "PAIRS_A_ROW", pairs)
     monkeypatch.setattr(parity_join, "CELLS", cells)
@@ -72,6 +73,24 @@ def test_group_slices(spark, monkeypatch, slice_, pairs, cells):
     assert got == brute_components(rows)
 
 
+def test_jaccard_join_of_repeated_and_null_ids(spark):
+    """Rows are linked by their texts, whatever their ids."""
+    a, b = (" ".join(f"{c}{k}" for k in range(60)) for c in "ab")
+    rows = [(1, a), (1, b), (2, b + " x"), (3, a + " y"), (None, b + " z"), (None, None), (9, None), (9, "alone"), (8, "alone")]
+    got = sorted(((r.doc_id, r.n_shingles, r.component_id) for r in parity_join.jaccard_components(docs(spark, [(i, t) for i, t in rows if i] ).select("doc_id", "text").unionAll(spark.createDataFrame([(t,) for i, t in rows if not i], "text string").select(F.lit(None).cast("bigint"), "text"))).collect()), key=str)
+    assert got == sorted([(1, 56, 1), (1, 56, 1), (2, 57, 1), (3, 57, 1), (None, 57, 1), (None, 0, None), (9, 0, 9), (9, 1, 8), (8, 1, 8)], key=str)
+
+
+def test_text_ids(spark):
+    """Ids in SQL and in numpy agree, with and without clashes."""
+    rows = spark.range(500).select(F.unhex(F.md5(F.col("id").cast("string"))).alias("fp"))
+    fps = [bytes(r.fp) for r in rows.collect()]
+    halves = rows.select(parity_join._half(F.col("fp"), 0).alias("low"), parity_join._half(F.col("fp"), 1).alias("high")).collect()
+    assert [r.low for r in halves] == parity_join.text_id(fps, frozenset()).tolist()
+    clash = frozenset(r.low for r in halves[::3])
+    assert [r.high if r.low in clash else r.low for r in halves] == parity_join.text_id(fps, clash).tolist()
+
+
 def test_backtracking_encoder(spark):
     path = vocabulary_path("word_bpe_49k.json")
     t = Tokenizer.from_file(path)
