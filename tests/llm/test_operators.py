@@ -233,3 +233,45 @@ def test_empty_tables(spark):
         lambda: line_blocks.extract(pages),
     ):
         assert make().count() == 0
+
+
+ARTICLE = "A long first paragraph of the article that alone weighs enough to be found, whatever stands beside it."
+
+
+def page(*parts):
+    return "<html><head><title>no</title><style>p{}</style></head><body>" + "".join(parts) + "</body></html>"
+
+
+def test_line_blocks_on_pages_that_mark_no_article():
+    menu = "<div>" + "".join(f"<div><a href=/{k}>entry {k} of a menu</a></div>" for k in range(8)) + "</div>"
+    body = f"<p>{ARTICLE}</p><p>Short.</p><p><a href=x>all of it a link</a></p><p>Another {ARTICLE}</p>"
+    far = "<div></div>" * 4 + "<div>Imprint</div>"
+    text = f"{ARTICLE} Short. all of it a link Another {ARTICLE}"
+    assert line_blocks.main_text(page(menu, body, far)) == text
+    # a wider window bridges the empty lines, a narrower one dives at the line that is a link
+    assert line_blocks.main_text(page(menu, body, far), window=12) == text + " Imprint"
+    assert line_blocks.main_text(page(menu, body, far), window=1) == f"{ARTICLE} Short. Another {ARTICLE}"
+    assert line_blocks.main_text(page(menu, body, far), surge=len(ARTICLE) * 3) == text  # the heaviest window is the level then
+    assert line_blocks.main_text(page("<p>Hi.</p>")) == "Hi."
+
+
+def test_line_blocks_on_pages_that_mark_an_article():
+    tail = "<div class=ad>" + "<p>buy</p>" * 6 + "</div><p>End.</p>"
+    html = page("<nav><a href=/>home</a></nav><div>Loose words</div>", f"<article><h1>Head</h1><p>{ARTICLE}<p>It is &lt;short&gt;&nbsp;&amp;\n\n done.", tail, "</article><div>Imprint 2020</div>")
+    text = f"Head {ARTICLE} It is <short> & done."
+    assert line_blocks.main_text(html) == text  # the tail after a long advert does not surge
+    assert line_blocks.main_text(html, window=20) == text + " End."
+    assert line_blocks.main_text(html, surge=10) == text + " End."
+    # an element that holds the article is never set aside
+    for name in ("with-sidebar", "sidebar", "has-comments comments"):
+        assert line_blocks.main_text(page(f"<div class='{name}'><article><p>{ARTICLE}</p><section class=comments><p>me too</p></section></article></div>")) == ARTICLE
+    assert line_blocks.main_text(page(f"<article><p class=ad>advert<p>{ARTICLE}</article>")) == ARTICLE
+
+
+def test_line_blocks_cases(spark):
+    long = "word " * 200_000
+    rows = [(1, "u", page(f"<article><p>{ARTICLE}</p></article>")), (1, "u", page(f"<article><p>{ARTICLE}</p></article>")), (2, None, None), (3, "v", ""), (4, "w", page("<script>x</script>")), (5, "x", page(f"<p>{long}</p>")), (None, "y", "<p>open <b>and broken")]
+    pages = spark.createDataFrame([(*r, "t", 5) for r in rows], "page_id bigint, url string, html string, text string, n_chars int")
+    got = sorted(((r.page_id or 0, r.url, r.text, r.n_chars) for r in line_blocks.extract(pages).collect()), key=str)
+    want = [ARTICLE, ARTICLE, "", "", "", long.strip(), "open and broken"]
+    assert got == sorted(((i or 0, u, t, len(t)) for (i, u, _), t in zip(rows, want, strict=True)), key=str)
