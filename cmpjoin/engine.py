@@ -1,4 +1,8 @@
-"""Evaluation of queries: whole answers, first answers, existence, counts and aggregates."""
+"""Evaluation of queries: whole answers, first answers, existence, counts and aggregates.
+
+Mode auto lists the plain join and filters it where that is small, and takes the comparisons apart otherwise; reduced always does the latter and chooses for each removal how it is taken back;
+plain, block and array do so in one stated way.
+"""
 
 from __future__ import annotations
 
@@ -11,6 +15,8 @@ from .hypergraph import JoinTree, incident, supporting_trees
 from .model import CompQuery, drop_self, filtered, split_unequal
 from .operators.ranges import dominance_agg
 from .plans.bags import best_grouping, grouped
+from .plans.baselines import pushed_down
+from .plans.estimate import plain_pays
 from .plans.planner import Live, planned
 from .plans.reduction import Reduced, keyed, reduce_query, sided, unwind
 
@@ -33,12 +39,14 @@ def _union(parts: list[DataFrame], q: CompQuery) -> DataFrame:
     return out if q.full or len(parts) == 1 else out.distinct()
 
 
-def evaluate(q: CompQuery, mode: str = "auto", staged: bool = False) -> DataFrame:
-    """All answers. Full heads keep the multiplicity of input rows; projected heads are sets."""
-    return _union([unwind(r, mode) for r in prepare(q, staged)], q)
+def evaluate(q: CompQuery, mode: str = "auto", staged: bool = True) -> DataFrame:
+    """All answers. Full heads keep the multiplicity of input rows; projected heads are sets. staged: reduced relations are written once."""
+    if mode == "auto" and plain_pays(q.validate()):
+        return pushed_down(q)
+    return _union([unwind(r, "auto" if mode == "reduced" else mode) for r in prepare(q, staged)], q)
 
 
-def evaluate_disjoint(parts: list[CompQuery], mode: str = "auto", staged: bool = False) -> DataFrame:
+def evaluate_disjoint(parts: list[CompQuery], mode: str = "auto", staged: bool = True) -> DataFrame:
     """Union of queries with disjoint answers, such as heavy and light parts."""
     return _union([evaluate(p, mode, staged).select(*parts[0].output) for p in parts], parts[0])
 
@@ -53,7 +61,7 @@ def exists(q: CompQuery) -> bool:
     return any(not r.root.isEmpty() for r in prepare(q))
 
 
-def aggregate(q: CompQuery, keys: list[str], aggs: list[Column], mode: str = "auto", staged: bool = False) -> DataFrame:
+def aggregate(q: CompQuery, keys: list[str], aggs: list[Column], mode: str = "auto", staged: bool = True) -> DataFrame:
     return evaluate(q, mode, staged).groupBy(*keys).agg(*aggs)
 
 

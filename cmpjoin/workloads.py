@@ -8,7 +8,9 @@ from pyspark.sql import functions as F
 from .engine import aggregate, evaluate, evaluate_disjoint
 from .model import CompQuery, query
 from .plans.bags import auxiliary, bag, heavy_light, triangles
+from .plans.baselines import decomposed, late_filter, pushed_down, semijoin_reduced, short_only
 from .sources import degrees, table
+from .storage import stage
 
 # Derived relations
 
@@ -37,8 +39,9 @@ HANDOFF_SQL = """h as (select * from (select user_id as p1, lead(user_id) over (
 
 def path(spark: SparkSession, sf_dir: str, length: int, extra: dict[int, tuple[str, ...]], returned_only: bool = True) -> CompQuery:
     """Path x1 .. x(length+1). extra: per edge number the degrees that it carries, such as o1 (out-degree of x1) or i4 (in-degree of x4)."""
-    edges = succ(spark, sf_dir, returned_only)
-    deg = {"o": degrees(edges, "src"), "i": degrees(edges, "dst")}
+    edges = stage(succ(spark, sf_dir, returned_only), "edges")
+    used = {n[0] for names in extra.values() for n in names}
+    deg = {k: stage(degrees(edges, end), "degrees") for k, end in (("o", "src"), ("i", "dst")) if k in used}
     q = query()
     for e in range(1, length + 1):
         df = edges.select(F.col("src").alias(f"x{e}"), F.col("dst").alias(f"x{e + 1}"))
@@ -76,12 +79,12 @@ def w1(spark, sf_dir, k=5, returned_only=True) -> CompQuery:
 
 def w2(spark, sf_dir, k=0, returned_only=True) -> CompQuery:
     """Two transitive triangles joined by a handle of two edges, product of out-degrees of the left, and k, not above that of the right."""
-    edges = succ(spark, sf_dir, returned_only)
+    edges = stage(succ(spark, sf_dir, returned_only), "edges")
     out = degrees(edges, "src")
     t = triangles(edges)
     for n in ("x1", "x2", "x3"):
         t = t.join(out.select(F.col("node").alias(n), F.col("deg").alias("d" + n)), n)
-    t = t.select("x1", "x2", "x3", F.expr("dx1 * dx2 * dx3").alias("w"))
+    t = stage(t.select("x1", "x2", "x3", F.expr("dx1 * dx2 * dx3").alias("w")), "triangles")
     q = query().rel("left", t, {"x1": "x1", "x2": "x2", "x3": "x3", "wl": "w"}).rel("h1", edges, {"x3": "src", "m": "dst"})
     return q.rel("h2", edges, {"m": "src", "y1": "dst"}).rel("right", t, {"y1": "x1", "y2": "x2", "y3": "x3", "wr": "w"}).cmp(f"wl + {k}" if k else "wl", "<=", "wr")
 
@@ -154,7 +157,7 @@ def w8(spark, sf_dir) -> CompQuery:
 
 
 def _handoffs(spark, sf_dir) -> CompQuery:
-    h, q = handoff(spark, sf_dir), query()
+    h, q = stage(handoff(spark, sf_dir), "handoff"), query()
     for k in (1, 2, 3):
         q = q.rel(f"h{k}", h, {f"p{k}": "p1", f"p{k + 1}": "p2", f"t{k}": "t", f"v{k}": "v"})
     return q
@@ -212,7 +215,7 @@ def w14(spark, sf_dir) -> CompQuery:
 
 def w15(spark, sf_dir, returned_only=True) -> CompQuery:
     """A path whose ends are forced to be equal by two comparisons through an identity relation: the directed triangle."""
-    edges = succ(spark, sf_dir, returned_only)
+    edges = stage(succ(spark, sf_dir, returned_only), "edges")
     q = query()
     for k in (1, 2, 3):
         q = q.rel(f"r{k}", edges, {f"x{k}": "src", f"x{k + 1}": "dst"})
@@ -257,6 +260,9 @@ for _k in (0, 3, 5, 7):
     SQL["w1" if _k == 5 else f"w1_k{_k}"] = path_sql(3, W1_EXTRA, f"o1 + {_k} <= i4")
     SQL["w3" if _k == 5 else f"w3_k{_k}"] = path_sql(3, W3_EXTRA, f"o1 + {_k} <= i4 and o1 + 2 <= o3")
 SQL["w11_heavy_light"] = SQL["w11"]
+SQL |= {f"w1_{_n}": SQL["w1"] for _n in ("late_filter", "pushed_down", "semijoin_reduced", "decomposed")}
+SQL |= {f"w6_{_n}": SQL["w6"] for _n in ("block", "short_only")} | {"w16_block": SQL["w16"]}
+SQL |= {f"{_n}_reduced": SQL[_n] for _n in BUILDERS}
 
 
 def over_all(sql: str) -> str:
@@ -291,7 +297,15 @@ def queries() -> dict:
     found["w15_all"] = lambda spark, sf: evaluate(w15(spark, sf, returned_only=False))
     found["w5p"] = lambda spark, sf: evaluate(w5(spark, sf).select("x1", "x2"))
     found["w8"] = lambda spark, sf: aggregate(w8(spark, sf), ["nation", "priority"], [F.count(F.lit(1)).alias("n")])
-    found["w11_heavy_light"] = lambda spark, sf: evaluate_disjoint(list(w11_heavy_light(spark, sf)))
+    found["w11_heavy_light"] = lambda spark, sf: evaluate_disjoint(list(w11_heavy_light(spark, sf)), "reduced")
+    # the removals themselves, where auto may list the plain join; and the methods compared with
+    for n, b in BUILDERS.items():
+        found[f"{n}_reduced"] = lambda spark, sf, b=b: evaluate(b(spark, sf), "reduced")
+    found["w6_block"] = lambda spark, sf: evaluate(w6(spark, sf), "block")
+    found["w16_block"] = lambda spark, sf: evaluate(w16(spark, sf), "block")
+    for n, f in (("late_filter", late_filter), ("pushed_down", pushed_down), ("semijoin_reduced", semijoin_reduced), ("decomposed", decomposed)):
+        found[f"w1_{n}"] = lambda spark, sf, f=f: f(w1(spark, sf))
+    found["w6_short_only"] = lambda spark, sf: short_only(w6(spark, sf))
     return found
 
 

@@ -33,7 +33,7 @@ def chain(spark):
 def test_chain_by_hand(spark):
     q = chain(spark)
     want = {(1, 2, 2, 1): 1, (1, 2, 2, 2): 1, (2, 2, 2, 2): 1}
-    for mode in ("auto", "plain", "block", "array"):
+    for mode in ("auto", "reduced", "plain", "block", "array"):
         assert bag_of(evaluate(q, mode)) == want
     assert exists(q) and first(q, 2).count() == 2
     assert not exists(q.cmp("x1", ">=", "x4 + 5"))
@@ -63,14 +63,14 @@ def test_random_against_pushdown(spark, seed):
         q = q.rel(f"r{k}", spark.createDataFrame(rows(14), f"k{k} int, k{k + 1} int, v{k} int"))
     q = q.cmp("v0", rnd.choice(["<=", "<", ">=", ">"]), "v2").cmp("v0", rnd.choice(["<", ">="]), "v1 + 1")
     want = bag_of(baselines.pushed_down(q))
-    for mode in ("plain", "block"):
-        assert bag_of(evaluate(q, mode)) == want
+    for mode in ("auto", "reduced", "plain", "block"):
+        assert bag_of(evaluate(q, mode, staged=mode == "reduced")) == want
     assert bag_of(baselines.late_filter(q)) == bag_of(baselines.semijoin_reduced(q)) == bag_of(baselines.decomposed(q)) == want
     b, plan = planned(q)
     counts = partial_counts(reduce_query(b, plan))
     assert counts == sorted(counts) and counts[-1] == sum(want.values())
     p = q.select("k0", "k1")
-    assert bag_of(evaluate(p)) == bag_of(baselines.pushed_down(p))
+    assert bag_of(evaluate(p, "reduced")) == bag_of(evaluate(p)) == bag_of(baselines.pushed_down(p))
 
 
 def test_refusals(spark):
@@ -82,7 +82,7 @@ def test_refusals(spark):
         unwind(reduce_query(b, plan), limit=1)
 
 
-@pytest.mark.parametrize("name", ["w3", "w5p", "w6", "w7", "w8", "w9", "w10", "w12", "w13", "w14", "w15", "w16"])
+@pytest.mark.parametrize("name", ["w3", "w5p", "w6", "w7", "w8", "w9", "w10", "w12", "w13", "w14", "w15", "w16", "w3_reduced", "w5_reduced", "w6_block", "w7_reduced", "w10_reduced", "w14_reduced", "w14a_reduced", "w1_late_filter", "w1_decomposed", "w6_short_only"])
 def test_workload(spark, name):
     c = duckdb.connect()
     for t in ("nation", "customer", "supplier", "part", "orders", "lineitem", "events"):
