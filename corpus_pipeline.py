@@ -45,7 +45,7 @@ STAGES = [
     ("mixing sources to target weights", to_weights),
     ("BPE encoding and decoding", tokens),
 ]
-#: SQL can express neither the classifier nor the encoder; no test runs the pipeline against brute force yet.
+#: SQL can express neither the classifier nor the encoder; tests/llm/test_cases.py runs every stage against a brute-force version.
 ORACLE_SQL = None
 
 
