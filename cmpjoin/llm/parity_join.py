@@ -42,13 +42,13 @@ from .shingles import shingle_sets
 
 WORDS = 5
 NUM, DEN = 4, 5
-#: Bits of the sketch that bounds the symmetric difference before sets are compared.
-BITS = 1024
+#: Bits of the sketches that bound the symmetric difference before sets are compared: the short one sorts out most pairs, the long one nearly all others.
+BITS, LONG_BITS = 1024, 4096
 #: Upper ends of size bands grow by this factor.
 GROWTH = 2.5
 #: Parts beyond d + 1, as a share of d.
 SPARE = 0.25
-#: Cells in which part sketches are counted (a power of two), cells in one row of counts, and the count up to which a sketch passes for rare.
+#: Cells in which part sketches are counted (a power of two), cells in one row of counts, and how many more than by chance a cell of rare sketches may hold.
 CELLS, CELLS_A_ROW, COMMON = 1 << 20, 4096, 4
 #: Rows of one part sketch, beyond what cells hold by chance, for each slice that they are dealt over.
 SLICE_ROWS = 100_000
@@ -140,7 +140,7 @@ def kept_parts(sets: list[np.ndarray], level: np.ndarray, num: int = NUM, den: i
 
 
 def bit_sketch(hashes: np.ndarray, bits: int = BITS) -> np.ndarray:
-    """Parity of the number of hashes in each of the sketch's bits, as 64-bit words."""
+    """Parity of the number of hashes in each of the sketch's bits, as 64-bit words. A set's shorter sketches are its longer ones folded."""
     count = np.bincount(((hashes >> np.uint64(20)) % np.uint64(bits)).astype(np.int64), minlength=bits) & 1
     return np.packbits(count.astype(np.uint8)).view(np.int64)
 
@@ -163,7 +163,7 @@ def _digests(column: pa.Array) -> list[bytes]:
 
 
 def _about(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
-    """rows: (doc_id, text) → (doc_id, fp, n, sketch) of each row, and with chunk and cells also rows of counts: how many part sketches of this task fell into each cell."""
+    """rows: (doc_id, text) → (doc_id, fp, n) of each row, and with chunk and cells also rows of counts: how many part sketches of this task fell into each cell."""
     ident = rows.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
@@ -174,17 +174,17 @@ def _about(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
             for first, sets in _chunks(batch.column(1), words):
                 cells += np.bincount(cells_of(part_sketches(sets, num, den)[0], room), minlength=room).astype(np.uint32).reshape(cells.shape)
                 n = len(sets)
-                cols = [batch.column(0).slice(first, n), pa.array(digests[first : first + n], pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([bit_sketch(s) for s in sets], pa.list_(pa.int64()))]
+                cols = [batch.column(0).slice(first, n), pa.array(digests[first : first + n], pa.binary()), pa.array([len(s) for s in sets], pa.int64())]
                 yield pa.RecordBatch.from_arrays([*cols, pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names=names)
         used = np.flatnonzero(cells.any(1)).tolist()
         if used:
             n = len(used)
-            cols = [pa.nulls(n, kind), pa.nulls(n, pa.binary()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))]
+            cols = [pa.nulls(n, kind), pa.nulls(n, pa.binary()), pa.nulls(n, pa.int64())]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(used, pa.int32()), pa.array([cells[k].tobytes() for k in used], pa.binary())], names=names)
 
     room, wide = CELLS, min(CELLS, CELLS_A_ROW)
-    names = ["doc_id", "fp", "n", "sketch", "chunk", "cells"]
-    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, sketch array<bigint>, chunk int, cells binary")
+    names = ["doc_id", "fp", "n", "chunk", "cells"]
+    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, chunk int, cells binary")
 
 
 def _cell_counts(about: DataFrame) -> np.ndarray:
@@ -206,11 +206,11 @@ def _cell_counts(about: DataFrame) -> np.ndarray:
 
 
 def _levels(count: np.ndarray, slice_rows: int) -> tuple[np.ndarray, np.ndarray]:
-    """How common the sketches of each cell are, on a log scale (0 for up to twice the average and COMMON), and the slices that they are dealt over."""
-    usual = COMMON + 2 * count.sum() / len(count)
-    over = count / usual
-    level = np.where(over > 1, np.minimum(255, np.ceil(4 * np.log2(np.maximum(over, 1)))), 0).astype(np.uint8)
-    slices = 1 + np.minimum(np.maximum(count - usual, 0) // slice_rows, 1 << 15).astype(np.uint16)
+    """How common the sketches of each cell are, on a log scale of what they have beyond chance (0 for up to COMMON), and the slices that they are dealt over."""
+    mean = count.sum() / len(count)
+    over = np.maximum(count - mean - 3 * mean**0.5, 0)
+    level = np.where(over > COMMON, np.minimum(255, np.ceil(4 * np.log2(np.maximum(over / COMMON, 1)))), 0).astype(np.uint8)
+    slices = 1 + np.minimum(over // slice_rows, 1 << 15).astype(np.uint16)
     return level, slices
 
 
@@ -298,7 +298,7 @@ def _groups(kept: DataFrame) -> DataFrame:
 
 
 def _hash_sets(rows: DataFrame, ids: DataFrame, clash: frozenset, words: int) -> DataFrame:
-    """(id, hashes) of the texts with these ids, each once."""
+    """(id, n, sketch, long, hashes) of the texts with these ids, each once; sketch and long have BITS and LONG_BITS bits."""
     chosen = None
     if ids.count() <= BROADCAST_IDS:
         chosen = rows.sparkSession.sparkContext.broadcast(np.sort(ids.toArrow()["id"].to_numpy()))  # 8 * BROADCAST_IDS bytes at most
@@ -326,34 +326,43 @@ def _hash_sets(rows: DataFrame, ids: DataFrame, clash: frozenset, words: int) ->
                 texts = batch.column(0).take(pa.array(take))
                 for first, sets in _chunks(texts, words):
                     some = np.array(take[first : first + len(sets)])
-                    yield pa.RecordBatch.from_arrays([pa.array(found[some]), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "hashes"])
+                    lists = ([bit_sketch(s) for s in sets], [bit_sketch(s, LONG_BITS) for s in sets], [s.view(np.int64) for s in sets])
+                    cols = [pa.array(found[some]), pa.array([len(s) for s in sets], pa.int64()), *(pa.array(x, pa.list_(pa.int64())) for x in lists)]
+                    yield pa.RecordBatch.from_arrays(cols, names=["id", "n", "sketch", "long", "hashes"])
 
-    return rows.select("text").mapInArrow(run, "id bigint, hashes array<bigint>").dropDuplicates(["id"])
+    return rows.select("text").mapInArrow(run, "id bigint, n bigint, sketch array<bigint>, long array<bigint>, hashes array<bigint>").dropDuplicates(["id"])
 
 
-def _may_link(num: int, den: int) -> Column:
+def _may_link(num: int, den: int, long: bool = False) -> Column:
     """Whether sizes na, nb and bit sketches sa, sb allow a link: the sketches' Hamming distance is at most the symmetric difference that a link may have."""
-    apart = sum((F.bit_count(F.col("sa")[k].bitwiseXOR(F.col("sb")[k])) for k in range(1, BITS // 64)), F.bit_count(F.col("sa")[0].bitwiseXOR(F.col("sb")[0])))
+    if long:
+        apart = F.aggregate(F.zip_with("sa", "sb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda x, y: x + y)
+    else:
+        apart = sum((F.bit_count(F.col("sa")[k].bitwiseXOR(F.col("sb")[k])) for k in range(1, BITS // 64)), F.bit_count(F.col("sa")[0].bitwiseXOR(F.col("sb")[0])))
     sizes = (F.col("na") * den >= F.col("nb") * num) & (F.col("nb") * den >= F.col("na") * num)
     return sizes & (apart * (den + num) <= (F.col("na") + F.col("nb")) * (den - num))
 
 
-def _ends(about: DataFrame, end: str, *more: str) -> DataFrame:
-    return about.select(F.col("id").alias(end), F.col("n").alias("n" + end), F.col("sketch").alias("s" + end), *more)
+def _ends(about: DataFrame, end: str, *more, sketch: str = "sketch") -> DataFrame:
+    return about.select(F.col("id").alias(end), F.col("n").alias("n" + end), F.col(sketch).alias("s" + end), *more)
 
 
 def _near_enough(pairs: DataFrame, about: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs (a, b) whose bit sketches allow a link. about: (id, n, sketch)."""
-    return pairs.join(_ends(about, "a"), "a").join(_ends(about, "b"), "b").where(_may_link(num, den)).select("a", "b")
+    """Pairs (a, b) whose long bit sketches allow a link. about: (id, n, long)."""
+    return pairs.join(_ends(about, "a", sketch="long"), "a").join(_ends(about, "b", sketch="long"), "b").where(_may_link(num, den, long=True)).select("a", "b")
 
 
 def _still_apart(members: DataFrame, every: DataFrame) -> tuple[DataFrame, int, int]:
-    """Members (gid, id, component, many) of groups that hold several components, with the pairs of members in different ones, and the number of such members."""
+    """Members (gid, id, component, many) of groups that hold several components, each set of members once, with the pairs of members in different components, and the number of such members."""
     placed = stage(members.join(every.select(F.col("node").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id")), "join-placed")
-    by = placed.groupBy("gid", "component").agg(F.count(F.lit(1)).alias("k")).groupBy("gid")
-    by = stage(by.agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("many"), F.sum(F.col("k").cast("double") * F.col("k")).alias("same")).where("kinds > 1"), "join-kinds")
+    mark = F.struct(*(F.bit_xor(F.col(f"x{k}")).alias(f"x{k}") for k in (1, 2)))
+    by = placed.groupBy("gid", "component").agg(F.count(F.lit(1)).alias("k"), *(F.bit_xor(F.xxhash64("id", F.lit(k))).alias(f"x{k}") for k in (1, 2))).groupBy("gid")
+    by = by.agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("many"), F.sum(F.col("k").cast("double") * F.col("k")).alias("same"), mark.alias("mark")).where("kinds > 1")
+    by = stage(by.groupBy("mark", "many").agg(F.min("gid").alias("gid"), F.first("same").alias("same")), "join-kinds")
     r = by.agg(F.sum((F.col("many").cast("double") * F.col("many") - F.col("same")) / 2), F.sum("many")).first()
-    return placed.join(by.select("gid", "many"), "gid"), int(r[0] or 0), int(r[1] or 0)
+    spread = stage(placed.join(by.select("gid", "many"), "gid"), "join-spread")
+    release(placed)
+    return spread, int(r[0] or 0), int(r[1] or 0)
 
 
 def _apart_in_groups(spread: DataFrame, num: int, den: int) -> DataFrame:
@@ -370,6 +379,10 @@ def _apart_in_groups(spread: DataFrame, num: int, den: int) -> DataFrame:
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """Of staged pairs (a, b) those whose hash sets are alike enough. Only the sets of such pairs are shuffled."""
+    if pairs.count() <= BROADCAST_IDS:
+        ids = pairs.select(F.col("a").alias("id")).unionAll(pairs.select("b")).distinct()
+        sets = sets.join(F.broadcast(ids), "id", "left_semi")
     left = sets.select(F.col("id").alias("a"), F.col("hashes").alias("ha"))
     right = sets.select(F.col("id").alias("b"), F.col("hashes").alias("hb"))
     joined = pairs.join(left, "a").join(right, "b").withColumn("shared", F.size(F.array_intersect("ha", "hb")))
@@ -381,26 +394,26 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, num: int = NUM, den:
     rows = docs.select(F.col(id_col).alias("doc_id"), whole_text(text_col).alias("text"))
     about = stage(_about(rows, words, num, den), "join-rows")
     each = about.where("chunk is null")
-    texts = stage(each.groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("sketch").alias("sketch")), "join-texts")
+    texts = stage(each.groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n")), "join-texts")
     # about k * k / 2 ** 65 of k texts
     clash = frozenset(r.id for r in texts.groupBy(_half(F.col("fp"), 0).alias("id")).agg(F.count(F.lit(1)).alias("k")).where("k > 1").collect())
     low = _half(F.col("fp"), 0)
     texts = texts.withColumn("id", F.when(low.isin(list(clash)), _half(F.col("fp"), 1)).otherwise(low) if clash else low)
-    slim = texts.select("id", "n", "sketch")
     groups = stage(_groups(_kept(rows, _cell_counts(about), clash, words, num, den)), "join-groups")
     slices = groups.where("sliced").select("gid", "least").distinct()
     first = slices.groupBy("gid").agg(F.min("least").alias("a"))
     stars = groups.where("least <> id").select(F.col("least").alias("a"), F.col("id").alias("b")).unionByName(slices.join(first, "gid").where("a <> least").select("a", F.col("least").alias("b")))
-    stars = stage(_near_enough(stars.distinct(), slim, num, den), "join-stars")
     ids = stage(groups.select("id").distinct(), "join-ids")
     sets = stage(_hash_sets(rows, ids, clash, words), "join-sets")
+    slim = sets.select("id", "n", "long")
+    stars = stage(_near_enough(stars.distinct(), slim, num, den), "join-stars")
     links = stage(_verified(stars, sets, num, den), "join-links")
     every = stage(connected_components(links), "join-first")
     # all have been compared with the smallest of their slice
     spread, pairs, size = _still_apart(groups.where("sliced or least <> id").select("gid", "id"), every)
     turn = 0
     while pairs > PAIRS_A_ROW * size:
-        # one more member of each group stands for it, another one each time
+        # one more member of each group stands for it, another one each time, but the same one in groups that hardly differ
         stands = spread.groupBy("gid").agg(F.min(F.struct(F.xxhash64("id", F.lit(turn)), F.col("id").alias("a"), F.col("component").alias("ca"))).alias("s")).select("gid", "s.a", "s.ca")
         met = spread.join(stands, "gid").where(F.col("component") != F.col("ca")).select(F.least("a", "id").alias("a"), F.greatest("a", "id").alias("b")).distinct()
         met = stage(met, "join-met")
@@ -410,13 +423,14 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, num: int = NUM, den:
             break
         every = stage(connected_components(links), "join-first")
         spread, pairs, size = _still_apart(spread.select("gid", "id"), every)
-    more = stage(_verified(_apart_in_groups(spread.join(slim, "id"), num, den), sets, num, den), "join-more")
+    close = stage(_apart_in_groups(spread.join(sets.select("id", "n", "sketch"), "id"), num, den), "join-close")
+    more = stage(_verified(stage(_near_enough(close, slim, num, den), "join-near"), sets, num, den), "join-more")
     if turn or not more.isEmpty():
         every = stage(connected_components(links.unionByName(more)), "join-all")
-    release(groups, ids, sets)
     # components by the smallest id of their rows
     placed = texts.join(every.select(F.col("node").alias("id"), "component"), "id").select("fp", "component", "doc_id")
     named = placed.groupBy("component").agg(F.min("doc_id").alias("component_id"))
     named = placed.join(named, "component").select("fp", "component_id")
-    known = texts.select("fp", "n", "doc_id").join(named, "fp", "left").select("fp", "n", F.coalesce("component_id", "doc_id").alias("component_id"))
+    known = stage(texts.select("fp", "n", "doc_id").join(named, "fp", "left").select("fp", "n", F.coalesce("component_id", "doc_id").alias("component_id")), "join-known")
+    release(groups, ids, sets, stars, links, every, texts)
     return each.select("doc_id", "fp").join(known, "fp").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))

@@ -5,10 +5,25 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..storage import fresh_path, release, shared_dir, stage
+from .. import storage
+from ..storage import fresh_path, release, shared_dir
 
 __all__ = ["crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "stage", "table", "whole_text"]
 
+#: Rows that a Python worker is sent at once while a stage is written: texts may be long.
+BATCH = 1000
+
+
+def stage(df: DataFrame, label: str) -> DataFrame:
+    """Write df to the shared folder and read it back: it is computed once, later uses share it, lineage ends here and lost executors cost nothing."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = conf.get(key)
+    conf.set(key, str(min(BATCH, int(before)) if int(before) > 0 else BATCH))
+    try:
+        return storage.stage(df, label)
+    finally:
+        conf.set(key, before)
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
