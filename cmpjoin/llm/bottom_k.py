@@ -14,12 +14,14 @@ from __future__ import annotations
 
 import base64
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.ml.feature import Bucketizer
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .shared import partitions, whole_text
 from .shingles import WORDS, shingle_hashes, shingle_sets
@@ -85,8 +87,7 @@ def fingerprints(docs: DataFrame, k: int = K, words: int = WORDS, id_col: str =
 
 
 def merged(prints: DataFrame, by: list[str], k: int = K) -> DataFrame:
-    """Sketch of each group of documents: hashes are spread, then the k smallest per salted part and per group are kept."""
-    from pyspark.sql import Window
+    """(by, fingerprint): sketch of each group of documents, as of all their texts' shingles together. Hashes are spread, then the k smallest of each salted part and of each group are kept. Null fingerprints count as empty."""
 
     def run(batches):
         for batch in batches:
@@ -95,11 +96,21 @@ def merged(prints: DataFrame, by: list[str], k: int = K) -> DataFrame:
             flat = np.concatenate(arrays) if arrays else np.empty(0, np.uint64)
             yield pa.RecordBatch.from_arrays([*(batch.column(i).take(pa.array(take)) for i in range(len(by))), pa.array(flat.astype(np.int64) ^ np.int64(-(2**63)))], names=[*by, "h"])  # order of unsigned values
 
+    def strings(batches):
+        for batch in batches:
+            lists = batch.column(len(by)).to_pylist()
+            made = [as_string((np.array(x or [], np.int64) ^ np.int64(-(2**63))).view(np.uint64)) for x in lists]
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(by))), pa.array(made, pa.string())], names=[*by, "fingerprint"])
+
     keys = ", ".join(f"`{b}` {prints.schema[b].dataType.simpleString()}" for b in by)
     flat = prints.select(*by, "fingerprint").mapInArrow(run, f"{keys}, h bigint").distinct()
     part = flat.withColumn("salt", F.pmod(F.xxhash64("h"), F.lit(64)))
     few = part.withColumn("r", F.row_number().over(Window.partitionBy(*by, "salt").orderBy("h"))).where(F.col("r") <= k)
-    return few.groupBy(*by).agg(F.slice(F.sort_array(F.collect_list("h")), 1, k).alias("hashes"))
+    kept = few.groupBy(*by).agg(F.slice(F.sort_array(F.collect_list("h")), 1, k).alias("hashes"))  # k of each salt at most
+    every = prints.select(*by).distinct()
+    same = [F.col(f"e.{b}").eqNullSafe(F.col(f"k.{b}")) for b in by]
+    found = every.alias("e").join(kept.alias("k"), reduce(lambda x, y: x & y, same), "left") if by else kept
+    return found.select(*(F.col(f"e.{b}").alias(b) for b in by), "hashes").mapInArrow(strings, f"{keys}{', ' if by else ''}fingerprint string")
 
 
 def neighbour_likeness(docs: DataFrame, k: int = K, words: int = WORDS, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None) -> DataFrame:
@@ -113,7 +124,8 @@ def neighbour_likeness(docs: DataFrame, k: int = K, words: int = WORDS, id_col:
     rows = docs.select(docs[id_col].alias("doc_id"), whole_text(text_col).alias("text"))
     parts = partitions(spark)
     ranges = ranges or 4 * parts
-    ids = rows.select(F.coalesce(F.col("doc_id").cast("double"), F.lit(float("-inf"))).alias("at"), "doc_id")
+    place = _place(docs.schema[id_col].dataType)
+    ids = rows.select(place.alias("at"), "doc_id")
     cuts = ids.where(F.col("doc_id").isNotNull()).stat.approxQuantile("at", [i / ranges for i in range(1, ranges)], 0.2 / ranges)
     splits = [float("-inf"), *sorted(set(cuts)), float("inf")]
     bucket = Bucketizer(splits=splits, inputCol="at", outputCol="bucket")
@@ -127,7 +139,7 @@ def neighbour_likeness(docs: DataFrame, k: int = K, words: int = WORDS, id_col:
         return spark.createDataFrame([], _schema(ident))
     ends = [(r.doc_id, firsts[i - 1].bucket, i == 0) for i, r in enumerate(firsts)]
     ahead = F.broadcast(spark.createDataFrame(ends, f"first_id {ident}, to int, wraps boolean"))  # one row per range
-    placed = dealt(rows.withColumn("at", F.coalesce(F.col("doc_id").cast("double"), F.lit(float("-inf"))))).join(ahead, F.col("doc_id").eqNullSafe(F.col("first_id")), "left")
+    placed = dealt(rows.withColumn("at", place)).join(ahead, F.col("doc_id").eqNullSafe(F.col("first_id")), "left")
     here = F.struct(F.col("bucket").alias("bucket"), F.lit(0).alias("role"))
     there = F.struct(F.col("to").alias("bucket"), F.lit(1).alias("role"))
     sent = placed.select("doc_id", "text", F.explode(F.when(F.col("to").isNull(), F.array(here)).otherwise(F.array(here, there))).alias("s")).select("s.bucket", "s.role", "doc_id", "text")
@@ -166,6 +178,16 @@ def neighbour_likeness(docs: DataFrame, k: int = K, words: int = WORDS, id_col:
     return ordered.mapInArrow(run, _schema(ident))
 
 
+def _place(kind) -> Column:
+    """A number that never falls along the order of ids: their value, or of text its first bytes. Null ids come first."""
+    at = F.col("doc_id")
+    if isinstance(kind, T.StringType):
+        at = F.conv(F.rpad(F.hex(F.substring(at.cast("binary"), 1, 6)), 12, "0"), 16, 10)
+    elif isinstance(kind, (T.DateType, T.TimestampType, T.TimestampNTZType)):
+        at = at.cast("timestamp")
+    return F.coalesce(at.cast("double"), F.lit(float("-inf")))
+
+
 def _schema(ident: str) -> str:
     return f"doc_id {ident}, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 

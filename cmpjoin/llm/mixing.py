@@ -22,7 +22,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (5.0, 2.0, 1.0)
 MOST = 3
 #: Rows of one class that are ranked together.
-CLASS_PART = 20_000
+CLASS_PART = 512
 #: Classes up to this number are sent to all tasks; more are joined by a shuffle.
 BROADCAST_CLASSES = 100_000
 
@@ -59,6 +59,8 @@ def solved_rates(classes: DataFrame, targets: DataFrame, most: float = MOST, tol
         worst = state.agg(F.max(F.abs("gap"))).first()[0]
         if worst is None or worst < tolerance:
             break
+    else:
+        raise RuntimeError("the dual did not settle")
     return state.select("key", "source_size", "target", F.least(F.exp("dual"), F.lit(float(most))).alias("rate"))
 
 

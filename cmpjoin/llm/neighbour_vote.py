@@ -14,6 +14,7 @@ earlier sample row; texts are read whole; other columns are not read.
 
 from __future__ import annotations
 
+import zlib
 from dataclasses import dataclass
 from operator import eq
 
@@ -105,22 +106,26 @@ def _unit(x: np.ndarray) -> np.ndarray:
 
 
 def _features(texts: list[str], rarity: np.ndarray) -> np.ndarray:
-    bags = np.stack([counts(t, len(rarity)) for t in texts])
+    return _weighed(np.stack([counts(t, len(rarity)) for t in texts]), np.stack([shape(t) for t in texts]), rarity)
+
+
+def _weighed(bags: np.ndarray, shapes: np.ndarray, rarity: np.ndarray) -> np.ndarray:
     np.log1p(bags, out=bags)
     bags *= rarity
-    return np.hstack([_unit(bags), SHAPE_WEIGHT * np.stack([shape(t) for t in texts])])
+    return np.hstack([_unit(bags), SHAPE_WEIGHT * shapes])
 
 
-def fit(texts: list[str], labels: list[int], all_labels: dict[int, int], features: int = FEATURES, dimensions: int = DIMENSIONS, neighbours: int = NEIGHBOURS) -> Model:
-    """all_labels: how many labelled rows have each label."""
+def fit(bags: np.ndarray, shapes: np.ndarray, labels: list[int], all_labels: dict[int, int], dimensions: int = DIMENSIONS, neighbours: int = NEIGHBOURS) -> Model:
+    """bags, shapes: trigram counts and shapes of the sample's texts. all_labels: how many labelled rows have each label."""
+    features = bags.shape[1]
     total = sum(all_labels.values())
     prior = all_labels.get(1, 0) / total if total else 0.5
     y = np.array(labels, np.float64)
     if not len(y):
         return Model(np.zeros(features, np.float32), np.zeros((features + SHAPES, 1), np.float32), np.zeros((0, 1), np.float32), y, y, prior)
-    held = sum((counts(t, features) > 0 for t in texts), np.zeros(features, np.int64))
+    held = (bags > 0).sum(0)
     rarity = (np.log((1 + len(y)) / (1 + held)) + 0.2).astype(np.float32)
-    a = _features(texts, rarity)
+    a = _weighed(bags.astype(np.float32), shapes, rarity)
     # randomised range finder with power steps; seeded, so runs agree
     width = min(dimensions + 16, *a.shape)
     q = np.linalg.qr(a.T @ np.random.default_rng(7).standard_normal((len(a), width)).astype(np.float32))[0]
@@ -133,19 +138,33 @@ def fit(texts: list[str], labels: list[int], all_labels: dict[int, int], feature
     return Model(rarity, axes, _unit(a @ axes).astype(np.float32), y, weight, prior, neighbours)
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, per_label: int = SAMPLE, label: str = "quality") -> tuple[list[str], list[int], dict[int, int]]:
-    """At most per_label texts of each label from rows that may be learned from, and the label counts over all such rows."""
-    may = labels.where(F.col(label).isin(0, 1) & (F.pmod(crc_of_id(), F.lit(4)) != 2)).select("doc_id", F.col(label).cast("int").alias("label")).distinct()
+def labelled_sample(docs: DataFrame, labels: DataFrame, per_label: int = SAMPLE, label: str = "quality", features: int = FEATURES) -> tuple[np.ndarray, np.ndarray, list[int], dict[int, int]]:
+    """Trigram counts, shapes and labels of at most per_label texts of each label from rows that may be learned from, and the label counts over all such rows.
+
+    Ids are compared as text. Of rows with equal ids one is taken, by a hash of its text. Texts become vectors where they lie: what comes to the driver has a size that neither their length nor their number changes.
+    """
+    may = labels.where(F.col(label).isin(0, 1) & (F.pmod(crc_of_id(), F.lit(4)) != 2)).select(F.col("doc_id").cast("string").alias("doc_id"), F.col(label).cast("int").alias("label")).distinct()
     shares = {r["label"]: r["count"] for r in may.groupBy("label").count().collect()}
     mark = F.xxhash64("doc_id")
     chosen = [r for c in (0, 1) for r in may.where(F.col("label") == c).orderBy(mark, "doc_id").limit(per_label).collect()]  # 2 * per_label ids
     if not chosen:
-        return [], [], shares
-    spark = docs.sparkSession
-    wanted = F.broadcast(spark.createDataFrame([(r.doc_id, r.label) for r in chosen], "doc_id bigint, label int"))
-    got = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), whole_text().alias("text")).join(wanted, "doc_id").select("doc_id", "label", "text").collect()
-    got.sort(key=lambda r: (r.doc_id, r.text))
-    return [r.text for r in got], [r.label for r in got], shares
+        return np.zeros((0, features), np.float32), np.zeros((0, SHAPES), np.float32), [], shares
+    wanted = F.broadcast(docs.sparkSession.createDataFrame([(r.doc_id, r.label) for r in chosen], "doc_id string, label int"))
+    found = docs.select(F.col("doc_id").cast("string").alias("doc_id"), whole_text().alias("text")).join(wanted, "doc_id")
+    one = found.groupBy("doc_id", "label").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).alias("text"))
+
+    def run(batches):
+        for batch in batches:
+            texts = [t.as_py() for t in batch.column(2)]
+            bags = [zlib.compress(np.minimum(counts(t, features), 65535).astype(np.uint16).tobytes()) for t in texts]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(bags, pa.binary()), pa.array([shape(t).tobytes() for t in texts], pa.binary())], names=["doc_id", "label", "bag", "shape"])
+
+    got = one.mapInArrow(run, "doc_id string, label int, bag binary, shape binary").collect()
+    got.sort(key=lambda r: (len(r.doc_id or ""), r.doc_id or "", r.label))
+    if not got:
+        return np.zeros((0, features), np.float32), np.zeros((0, SHAPES), np.float32), [], shares
+    bags = np.stack([np.frombuffer(zlib.decompress(r.bag), np.uint16) for r in got]).astype(np.float32)
+    return bags, np.stack([np.frombuffer(r["shape"], np.float32) for r in got]), [r.label for r in got], shares
 
 
 def score_with(docs: DataFrame, model: Model, threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

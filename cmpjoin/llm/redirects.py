@@ -127,6 +127,8 @@ def judge(pages: DataFrame, rules: list[Rule], redirects: DataFrame | None = Non
         ruled = with_rule(nodes.withColumn("host", host_of(split)).withColumn("path", path_of(split)), rules)
         blocked = ruled.groupBy("component").agg(F.max(F.coalesce(~F.col("rule_allows"), F.lit(False))).alias("spread"))
         alias = nodes.join(blocked, "component").select(F.col("node").alias("address"), "component", "spread")
-        judged = judged.join(alias, "address", "left")
+        # pages without an address have no alias and stay out of the join, where they would all meet
+        placed = judged.where("address is not null").join(alias, "address", "left")
+        judged = placed.unionByName(judged.where("address is null").withColumn("component", F.lit(None).cast("string")).withColumn("spread", F.lit(None).cast("boolean")))
     verdict = F.when(F.coalesce("rule_allows", ~F.col("spread"), F.lit(True)), F.lit("allow")).otherwise(F.lit("block"))
     return judged.select("page_id", "host", "path", "rule", verdict.alias("verdict"), "address", "component")

@@ -105,23 +105,33 @@ def resample(pcm: np.ndarray, rate: int, to: int) -> np.ndarray:
 
 
 def wav(data: bytes, kind: str = "mulaw", rate: int = RATE) -> bytes:
-    bits = 16 if kind == "pcm" else 8
-    head = struct.pack("<HHIIHHH", FORMAT[kind], 1, rate, rate * bits // 8, bits // 8, bits, 0)
-    body = b"fmt " + struct.pack("<I", len(head)) + head + b"fact" + struct.pack("<II", 4, len(data) * 8 // bits) + b"data" + struct.pack("<I", len(data)) + data + b"\0" * (len(data) % 2)
+    if kind == "adpcm":
+        # blocks of UNIT bytes, each a first sample and two more a byte
+        each = 1 + 2 * (UNIT - 4)
+        head, samples = struct.pack("<HHIIHHHH", FORMAT[kind], 1, rate, rate * UNIT // each, UNIT, 4, 2, each), len(data) // UNIT * each
+    else:
+        bits = 16 if kind == "pcm" else 8
+        head, samples = struct.pack("<HHIIHHH", FORMAT[kind], 1, rate, rate * bits // 8, bits // 8, bits, 0), len(data) * 8 // bits
+    body = b"fmt " + struct.pack("<I", len(head)) + head + b"fact" + struct.pack("<II", 4, samples) + b"data" + struct.pack("<I", len(data)) + data + b"\0" * (len(data) % 2)
     return b"RIFF" + struct.pack("<I", 4 + len(body)) + b"WAVE" + body
 
 
 def unwav(stored: bytes) -> tuple[int, int, bytes]:
     """Format tag, rate and data of a WAVE file."""
+    return unwav_blocks(stored)[:3]
+
+
+def unwav_blocks(stored: bytes) -> tuple[int, int, bytes, int]:
+    """The same and the bytes of a block."""
     if stored[:4] != b"RIFF" or stored[8:12] != b"WAVE":
         raise ValueError("not a WAVE file")
-    at, tag, rate = 12, 0, 0
+    at, tag, rate, align = 12, 0, 0, 1
     while at + 8 <= len(stored):
         name, size = stored[at : at + 4], struct.unpack_from("<I", stored, at + 4)[0]
         if name == b"fmt ":
-            tag, _, rate = struct.unpack_from("<HHI", stored, at + 8)
+            tag, _, rate, _, align = struct.unpack_from("<HHIIH", stored, at + 8)
         elif name == b"data":
-            return tag, rate, stored[at + 8 : at + 8 + size]
+            return tag, rate, stored[at + 8 : at + 8 + size], align
         at += 8 + size + size % 2
     raise ValueError("no data chunk")
 
@@ -165,7 +175,8 @@ def _features(stored: list[bytes]) -> list[str]:
         at += n
         assert len(adpcm) == n * width
         parts = [_measures("mulaw", mu), _measures("alaw", alaw_table()[raw]), _measures("adpcm", adpcm)]
-        out.append(";".join([*parts, f"pcm{2 * rate}={zlib.crc32(resample_double(mu).astype('<i2')):08x}"]))
+        pcm = unwav(wav(resample_double(mu).astype("<i2").tobytes(), "pcm", 2 * rate))  # stored and read back
+        out.append(";".join([*parts, f"pcm{pcm[1]}={zlib.crc32(pcm[2]):08x}"]))
     return out
 
 
@@ -202,9 +213,9 @@ def expand_media(media: DataFrame, to_rate: int = 16000, id_col: str = "doc_id",
     def one(stored: bytes | None) -> bytes | None:
         if stored is None:
             return None
-        tag, rate, data = unwav(stored)
+        tag, rate, data, align = unwav_blocks(stored)
         raw = np.frombuffer(data, np.uint8)
-        pcm = {7: lambda: mulaw_table()[raw], 6: lambda: alaw_table()[raw], 17: lambda: decode_adpcm(raw[: len(raw) // UNIT * UNIT].reshape(-1, UNIT)).ravel(), 1: lambda: raw.view("<i2")}[tag]()
+        pcm = {7: lambda: mulaw_table()[raw], 6: lambda: alaw_table()[raw], 17: lambda: decode_adpcm(raw[: len(raw) // align * align].reshape(-1, align)).ravel(), 1: lambda: raw.view("<i2")}[tag]()
         return wav(resample(pcm, rate, to_rate).astype("<i2").tobytes(), "pcm", to_rate)
 
     def run(batches):
