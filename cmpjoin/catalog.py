@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from . import streaming, workloads
 from .engine import count_by
 from .operators.ranges import asof_join, interval_join
+from .plans.baselines import short_pair
 from .sources import scan, table
 from .sqlfront import run_sql
 
@@ -174,18 +175,28 @@ def _run_sql(text):
     return lambda spark, sf_dir: run_sql({n: table(spark, sf_dir, n) for n in names}, text)
 
 
+def _short_pair(spark, sf_dir):
+    e = table(spark, sf_dir, "events")
+    a = e.where("event_type = 'view'").selectExpr("user_id", "event_id as aid", "ts as ats")
+    return a, e.where("event_type = 'purchase'").selectExpr("user_id", "event_id as bid", "ts as bts")
+
+
 PUSHED = {
     "sql_w7": _run_sql(SQL_W7),
     "sql_distinct": _run_sql(SQL_DISTINCT),
     "w6_count": lambda spark, sf_dir: count_by(workloads.w6(spark, sf_dir), ["user_id"]),
     "w16_count": lambda spark, sf_dir: count_by(workloads.w16(spark, sf_dir), ["user_id"]),
     "w14a_count": lambda spark, sf_dir: count_by(workloads.w14a(spark, sf_dir), ["cn"]),
+    "w6_sum": lambda spark, sf_dir: count_by(workloads.w6(spark, sf_dir), ["user_id"], "total", value="bid"),
+    "short_pair": lambda spark, sf_dir: short_pair(*_short_pair(spark, sf_dir), ["user_id"], "ats", "bts", strict=True),
 }
 PUSHED_SQL = {
     "sql_w7": SQL_W7,
     "sql_distinct": SQL_DISTINCT,
     "w6_count": f"select user_id, count(*) as n from ({workloads.SQL['w6']}) group by user_id",
     "w16_count": f"select user_id, count(*) as n from ({workloads.SQL['w16']}) group by user_id",
+    "w6_sum": f"select user_id, cast(sum(bid) as bigint) as total from ({workloads.SQL['w6']}) group by user_id",
+    "short_pair": "select a.user_id, a.event_id as aid, a.ts as ats, b.event_id as bid, b.ts as bts from events a join events b on a.user_id = b.user_id and a.ts < b.ts where a.event_type = 'view' and b.event_type = 'purchase'",
     "w14a_count": f"select cn, count(*) as n from ({workloads.SQL['w14a']}) group by cn",
 }
 STREAMS = (stream_hours, stream_least, stream_once, stream_matched, stream_helped)

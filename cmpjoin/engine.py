@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .hypergraph import JoinTree, incident, supporting_trees
-from .model import CompQuery, drop_self, filtered, split_unequal
+from .model import CompQuery, drop_self, filtered, homes, split_unequal
 from .operators.ranges import dominance_agg
 from .plans.bags import best_grouping, grouped
 from .plans.baselines import pushed_down
@@ -79,18 +79,20 @@ def _all_short(q: CompQuery, keys: list[str]) -> tuple[JoinTree, str, tuple[Live
     return None
 
 
-def count_by(q: CompQuery, keys: list[str], name: str = "n", mode: str = "auto") -> DataFrame:
-    """Answers of a full query per key. Where all comparisons are short and one relation has the keys, the other relations are summed into it one
+def count_by(q: CompQuery, keys: list[str], name: str = "n", mode: str = "auto", value: str | None = None) -> DataFrame:
+    """Answers of a full query per key, or the sum of value, an expression over one relation, over them. Where all comparisons are short and one relation has the keys, the other relations are summed into it one
     after another and no answer is ever listed; otherwise answers are listed and counted."""
     parts = []
     for branch in split_unequal(q):
         b = drop_self(branch.validate())
         found = _all_short(b, keys) if b.full else None
         if found is None:
-            parts.append(evaluate(branch, mode).groupBy(*keys).agg(F.count(F.lit(1)).alias(name)))
+            parts.append(evaluate(branch, mode).groupBy(*keys).agg((F.count(F.lit(1)) if value is None else F.sum(F.expr(value))).alias(name)))
             continue
         t, home, live = found
-        now = {r.name: filtered(b, r.name).withColumn("__w", F.lit(1).cast("bigint")) for r in b.relations}
+        # a row weighs the sum over the answers that it stands for; value comes in with the relation that has it
+        home_of_value = homes(b, value)[0] if value is not None else None
+        now = {r.name: filtered(b, r.name).withColumn("__w", F.expr(value) if r.name == home_of_value else F.lit(1).cast("bigint")) for r in b.relations}
         while len(t.nodes) > 1:
             leaf = next(x for x in t.leaves() if x != home)
             parent = t.neighbours(leaf)[0]

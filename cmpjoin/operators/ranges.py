@@ -8,6 +8,7 @@ to the few nodes that make up its prefix, and the rest is decided inside the nod
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 from functools import reduce
 
@@ -87,26 +88,38 @@ def running_agg(points: DataFrame, probes: DataFrame, z: list[str], c: Condition
     return done.select("__q.*", F.col("__r").alias(out))
 
 
-def running_agg_2level(points: DataFrame, probes: DataFrame, z: list[str], c: Condition, agg: str, value: str | None, out: str, buckets: int = 64) -> DataFrame:
-    """running_agg for keys too large for one task: coordinates are cut into buckets, buckets are summed first, and each bucket starts from what came before it."""
-    cuts = points.where(F.col(c.point).isNotNull()).stat.approxQuantile(c.point, [i / buckets for i in range(1, buckets)], 0.25 / buckets) if points.schema[c.point].dataType.typeName() in ("double", "float", "integer", "long", "short", "byte") else []
-    splits = F.array(*(F.lit(float(x)) for x in sorted(set(cuts)))) if cuts else F.array().cast("array<double>")
+def _bucket(points: DataFrame, at: str, buckets: int, above: bool) -> Callable[[str], Column]:
+    """Bucket number of a value along a condition's order, by cut points among the distinct values of points, of any type that can be ordered. A bounded sample by hash gives the cut points; they
+    decide how evenly work is dealt, not what comes out."""
+    found = points.select(F.col(at).alias("__v")).where("__v is not null").distinct().orderBy(F.xxhash64("__v"), "__v").limit(64 * buckets).collect()
+    values = sorted(r[0] for r in found)
+    cuts = sorted({values[len(values) * i // buckets] for i in range(1, buckets)}) if values else []
+    splits = F.array(*map(F.lit, cuts)).cast(f"array<{points.schema[at].dataType.simpleString()}>")
+
+    def number(col: str) -> Column:
+        # equal values share a bucket
+        b = F.size(F.filter(splits, lambda s: s < F.col(col)))
+        return (-b if above else b).cast("int")
 
-    def bucket(col: str) -> Column:
-        # equal coordinates share a bucket
-        b = F.size(F.filter(splits, lambda s: s < F.col(col).cast("double")))
-        return (-b if c.above else b).cast("int")
+    return number
 
+
+def running_agg_2level(points: DataFrame, probes: DataFrame, z: list[str], c: Condition, agg: str, value: str | None, out: str, buckets: int = 64) -> DataFrame:
+    """running_agg for keys too large for one task: equal coordinates are summed first and equal bounds asked once; the rest is cut into buckets, and each bucket starts from what came before it."""
+    if agg == "max_by":
+        raise ValueError("max_by has no two-level form")
+    s, fold = Semigroup(agg), "sum" if agg in ("count", "sum") else agg
     v = F.lit(1) if value is None else F.col(value)
-    p = _with_keys(points, z).where(F.col(c.point).isNotNull()).select(*z, F.col(c.point).alias("__pt"), v.alias("__val")).withColumn("__b", bucket("__pt"))
-    q = probes.where(F.col(c.bound).isNotNull()).withColumn("__b", bucket(c.bound))
-    s = Semigroup(agg)
-    inside = running_agg(p, q, [*z, "__b"], Condition("__pt", c.bound, c.above, c.strict), agg, "__val", "__in", keep_empty=True)
-    sums = p.groupBy(*z, "__b").agg(s.over(F.col("__val")).alias("__s"))
+    p = _with_keys(points, z).where(F.col(c.point).isNotNull()).select(*z, F.col(c.point).alias("__pt"), v.alias("__val")).groupBy(*z, "__pt").agg(s.over(F.col("__val")).alias("__val"))
+    q = probes.where(F.col(c.bound).isNotNull()).select(*z, F.col(c.bound).alias("__bd")).distinct()
+    number = _bucket(points, c.point, buckets, c.above)
+    p, q = p.withColumn("__b", number("__pt")), q.withColumn("__b", number("__bd"))
+    inside = running_agg(p, q, [*z, "__b"], Condition("__pt", "__bd", c.above, c.strict), fold, "__val", "__in", keep_empty=True)
+    sums = p.groupBy(*z, "__b").agg(Semigroup(fold).over(F.col("__val")).alias("__s"))
     asked = q.select(*z, "__b").distinct()
     both = sums.withColumn("__probe", F.lit(False)).unionByName(asked.withColumn("__probe", F.lit(True)), allowMissingColumns=True)
     w = Window.partitionBy(*z).orderBy("__b", F.col("__probe").desc()).rowsBetween(Window.unboundedPreceding, 0)
-    carry = both.withColumn("__before", s.fold(F.col("__s")).over(w)).where("__probe").select(*z, "__b", "__before")
+    carry = both.withColumn("__before", Semigroup(fold).over(F.col("__s")).over(w)).where("__probe").select(*z, "__b", "__before")
     done = inside.join(carry, [*z, "__b"], "left")
     name = {"min": "least", "max": "greatest"}.get(agg)
     if name:
@@ -115,8 +128,22 @@ def running_agg_2level(points: DataFrame, probes: DataFrame, z: list[str], c: Co
         r = F.coalesce(F.col("__in") | F.col("__before"), "__in", "__before")
     else:
         r = F.when(F.col("__in").isNull() & F.col("__before").isNull(), None).otherwise(F.coalesce("__in", F.lit(0)) + F.coalesce("__before", F.lit(0)))
-    done = done.withColumn(out, r).drop("__in", "__before", "__b")
-    return done.where(F.col(out) > 0) if agg == "count" else done.where(F.col(out).isNotNull())
+    done = done.select(*z, F.col("__bd").alias("__at"), r.alias(out))
+    done = done.where(F.col(out) > 0) if agg == "count" else done.where(F.col(out).isNotNull())
+    return probes.withColumn("__at", F.col(c.bound)).join(done, [*z, "__at"]).select(*probes.columns, out)
+
+
+def _positions(r: DataFrame, z: list[str], c: Condition, wide: bool) -> DataFrame:
+    """r with __pos, its place along the condition's order within z. wide: buckets are numbered each for itself and start where those before them end."""
+    along = F.col(c.point).desc() if c.above else F.col(c.point).asc()
+    if not wide:
+        return r.withColumn("__pos", F.row_number().over(Window.partitionBy(*z).orderBy(along)) - 1)
+    r = r.withColumn("__b", _bucket(r, c.point, 64, c.above)(c.point))
+    sizes = r.groupBy(*z, "__b").agg(F.count(F.lit(1)).alias("__c"))
+    before = F.coalesce(F.sum("__c").over(Window.partitionBy(*z).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    sizes = sizes.select(*z, "__b", before.alias("__before"))
+    numbered = r.withColumn("__pos", F.row_number().over(Window.partitionBy(*z, "__b").orderBy(along)) - 1)
+    return numbered.join(sizes, [*z, "__b"]).withColumn("__pos", F.col("__pos") + F.col("__before")).drop("__b", "__before")
 
 
 def _taken_apart(points: DataFrame, probes: DataFrame, z: list[str], c: Condition, depth: int) -> tuple[DataFrame, DataFrame, list[str]]:
@@ -136,13 +163,13 @@ def _taken_apart(points: DataFrame, probes: DataFrame, z: list[str], c: Conditio
     return p, q, [*z, level, node]
 
 
-def dominance_agg(points: DataFrame, probes: DataFrame, z: list[str], conditions: list[Condition], agg: str, value: str | None, out: str) -> DataFrame:
-    """Probes with the aggregate of value over the points that satisfy all conditions; probes without any are dropped."""
+def dominance_agg(points: DataFrame, probes: DataFrame, z: list[str], conditions: list[Condition], agg: str, value: str | None, out: str, wide: bool = False) -> DataFrame:
+    """Probes with the aggregate of value over the points that satisfy all conditions; probes without any are dropped. wide: a key may be too large for one task (one condition only)."""
     if not conditions:
         v = F.lit(1) if value is None else F.col(value)
         return probes.join(points.groupBy(*z).agg(Semigroup(agg).over(v).alias(out)).where(F.col(out).isNotNull()), z)
     if len(conditions) == 1:
-        return running_agg(points, probes, z, conditions[0], agg, value, out)
+        return (running_agg_2level if wide and agg != "max_by" else running_agg)(points, probes, z, conditions[0], agg, value, out)
     columns = probes.columns
     # rows that are equal in all columns may be numbered in any order
     numbered = probes.withColumn("__id", F.row_number().over(Window.partitionBy(*z).orderBy(*(F.col(f"`{x}`") for x in columns))))
@@ -162,26 +189,26 @@ def residual_join(parts: DataFrame, r: DataFrame, z: list[str], conditions: list
     return joined
 
 
-def rank_block_join(parts: DataFrame, r: DataFrame, z: list[str], c: Condition, block: int = BLOCK) -> DataFrame:
+def rank_block_join(parts: DataFrame, r: DataFrame, z: list[str], c: Condition, block: int = BLOCK, wide: bool = False) -> DataFrame:
     """parts joined with the rows of r that satisfy c: at most one block more than the answer is read for each part.
 
-    Rows of r are numbered along the condition's order within z; a part's matches are its first k. The join is on (z, block).
+    Rows of r are numbered along the condition's order within z; a part's matches are its first k. The join is on (z, block). wide: a key may be too large for one task.
     """
     r = r.where(F.col(c.point).isNotNull())
-    along = F.col(c.point).desc() if c.above else F.col(c.point).asc()
-    placed = r.withColumn("__pos", F.row_number().over(Window.partitionBy(*z).orderBy(along)) - 1).withColumn("__blk", F.floor(F.col("__pos") / block))
-    wanted = running_agg(r, parts, z, c, "count", None, "__k").withColumn("__blk", F.explode(F.sequence(F.lit(0).cast("bigint"), F.floor((F.col("__k") - 1) / block))))
+    placed = _positions(r, z, c, wide).withColumn("__blk", F.floor(F.col("__pos") / block))
+    counted = (running_agg_2level if wide else running_agg)(r, parts, z, c, "count", None, "__k")
+    wanted = counted.withColumn("__blk", F.explode(F.sequence(F.lit(0).cast("bigint"), F.floor((F.col("__k") - 1) / block))))
     return wanted.join(placed, [*z, "__blk"]).where(F.col("__pos") < F.col("__k")).drop("__k", "__pos", "__blk")
 
 
-def dominance_join(parts: DataFrame, r: DataFrame, z: list[str], conditions: list[Condition], block: int = BLOCK) -> DataFrame:
-    """parts joined with the rows of r that satisfy all conditions, each pair once."""
+def dominance_join(parts: DataFrame, r: DataFrame, z: list[str], conditions: list[Condition], block: int = BLOCK, wide: bool = False) -> DataFrame:
+    """parts joined with the rows of r that satisfy all conditions, each pair once. wide: see rank_block_join; one condition only."""
     if not conditions:
         return parts.join(r, z)
     p, q, key = r, parts, list(z)
     for depth, c in enumerate(conditions[:-1]):
         p, q, key = _taken_apart(p, q, key, c, depth)
-    return rank_block_join(q, p, key, conditions[-1], block).drop(*(k for k in key if k not in z))
+    return rank_block_join(q, p, key, conditions[-1], block, wide and len(conditions) == 1).drop(*(k for k in key if k not in z))
 
 
 def array_prefix_join(parts: DataFrame, r: DataFrame, z: list[str], c: Condition, most: int = 10_000) -> DataFrame:

@@ -40,7 +40,9 @@ def bag(q: CompQuery, names: tuple[str, ...]) -> CompQuery:
             left.remove(nxt)
             other = filtered(q, nxt)
             on = [v for v in other.columns if v in df.columns]
-            df = df.join(other, on) if on else df.crossJoin(other)
+            if not on:
+                raise ValueError(f"the relations of bag {name} share no variables")
+            df = df.join(other, on)
         df = df.select(*vars_)
     keys = next((q.relation(n).keys for n in names if q.relation(n).keys and _reaches(q, n, names)), ())
     kept = tuple(r for r in q.relations if r.name not in names)

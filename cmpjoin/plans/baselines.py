@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from ..hypergraph import kind
 from ..model import CompQuery, drop_self, filtered, split_unequal
 from ..sources import drain
+from ..operators.ranges import Condition, rank_block_join
 from ..storage import stage
 from .bags import best_grouping, grouped
 from .planner import planned
@@ -88,6 +89,21 @@ def decomposed(q: CompQuery, mode: str = "auto") -> DataFrame:
     return out if q.full else out.distinct()
 
 
+def short_pair(left: DataFrame, right: DataFrame, z: list[str], f: str, g: str, strict: bool = False) -> DataFrame:
+    """Two neighbours with one comparison f <= g: rows of left in the order of f within each key, of which each right row reads a prefix. f and g are columns."""
+    return rank_block_join(right, left, z, Condition(f, g, strict=strict))
+
+
+def single_node(sql: str, tables: dict[str, str]) -> int:
+    """Rows of a SQL query on one machine without Spark, over Parquet paths by table name; needs DuckDB, which is not a dependency of the library."""
+    import duckdb
+
+    c = duckdb.connect()
+    for name, path in tables.items():
+        c.execute(f"create view {name} as select * from '{path}'")
+    return c.execute(f"select count(*) from ({sql})").fetchone()[0]
+
+
 def io_floor(q: CompQuery, answer: DataFrame) -> None:
     """Read all inputs and write the answer: what no method can save."""
     for r in q.relations:

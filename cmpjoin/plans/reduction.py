@@ -14,7 +14,7 @@ from ..storage import stage
 from .planner import Live, Move, ReductionPlan
 
 #: The plain join is used up to this many pairs for each input row.
-PLAIN_PAIRS = 16
+PLAIN_PAIRS = 64
 
 
 @dataclass(frozen=True)
@@ -57,7 +57,7 @@ def remove(leaf: DataFrame, parent: DataFrame, move: Move) -> DataFrame:
     points, probes, conditions = sided(leaf, parent, move.leaf, move.conditions)
     side, _, above = move.target.seen_from(move.leaf)
     points = points.select(*z, *(c.point for c in conditions), F.expr(side).alias("__t")).where("__t is not null")
-    out = dominance_agg(points, probes, z, conditions, "max" if above else "min", "__t", move.helper)
+    out = dominance_agg(points, probes, z, conditions, "max" if above else "min", "__t", move.helper, wide=not move.z)
     if move.filter:
         return out.where(move.filter).select(*columns)
     return out.select(*columns, move.helper)
@@ -106,7 +106,7 @@ def take_back(parts: DataFrame, step: Step, mode: str = "auto", block: int = BLO
     elif mode == "array" and len(conditions) == 1:
         out = array_prefix_join(parts, leaf, z, conditions[0])
     else:
-        out = dominance_join(parts, leaf, z, conditions, block)
+        out = dominance_join(parts, leaf, z, conditions, block, wide=not m.z)
     return out.drop("__one", *(x for c in conditions for x in (c.point, c.bound)))
 
 

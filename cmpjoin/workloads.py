@@ -231,13 +231,30 @@ def w16(spark, sf_dir) -> CompQuery:
     return q.cmp("ats", "<", "bts").cmp("bts", "<=", "ats + interval 1 day").cmp("3 * avalue", "<=", "bvalue").cmp("atype", "<", "btype")
 
 
-BUILDERS = {"w1": w1, "w2": w2, "w3": w3, "w4": w4, "w5": w5, "w6": w6, "w7": w7, "w9": w9, "w9l": w9l, "w10": w10, "w11": w11, "w12": w12, "w13": w13, "w14": w14, "w14a": w14a, "w15": w15, "w16": w16}
+def wex31(spark, sf_dir) -> CompQuery:
+    """Five relations, a side that is a product and one that is a least, a projected head."""
+    lines, part = table(spark, sf_dir, "lineitem"), table(spark, sf_dir, "part")
+    most = lines.groupBy("l_suppkey", "l_partkey").agg(F.max("l_quantity").alias("most"))
+    q = query().rel("r1", table(spark, sf_dir, "supplier"), {"x1": "s_acctbal", "x2": "s_suppkey"}, ["x2"]).rel("r2", most, {"x2": "l_suppkey", "x3": "l_partkey", "x7": "most"}, ["x2", "x3"])
+    q = q.rel("r3", lines, {"x2": "l_suppkey", "x3": "l_partkey", "x4": "l_linenumber", "x5": "l_orderkey"}).rel("r4", part, {"x3": "p_partkey", "x6": "p_size"}, ["x3"]).rel("r5", part, {"x3": "p_partkey", "x8": "p_retailprice"}, ["x3"])
+    return q.cmp("x1 - x2", "<=", "x3 * x4 + 2").cmp("least(2 * x2, x7)", "<=", "x6").cmp("x2", "<=", "x8").select("x1", "x2", "x3", "x4", "x7")
+
+
+def keyless(spark, sf_dir) -> CompQuery:
+    """Relations that share nothing but a comparison."""
+    q = query().rel("a", table(spark, sf_dir, "customer"), {"ck": "c_custkey", "cbal": "c_acctbal"}).rel("b", table(spark, sf_dir, "supplier"), {"sk": "s_suppkey", "sbal": "s_acctbal"})
+    return q.cmp("cbal + 9000", "<=", "sbal")
+
+
+BUILDERS = {"wex31": wex31, "keyless": keyless, "w1": w1, "w2": w2, "w3": w3, "w4": w4, "w5": w5, "w6": w6, "w7": w7, "w9": w9, "w9l": w9l, "w10": w10, "w11": w11, "w12": w12, "w13": w13, "w14": w14, "w14a": w14a, "w15": w15, "w16": w16}
 
 TRI_SQL = """tri as (select a.src as x1, a.dst as x2, b.dst as x3, ox.deg * oy.deg * oz.deg as w from succ a join succ b on a.dst = b.src
   join succ c on c.src = a.src and c.dst = b.dst join o ox on ox.node = a.src join o oy on oy.node = a.dst join o oz on oz.node = b.dst)"""
 W6_SQL = "select a.user_id, a.event_id as aid, a.ts as ats, a.value as avalue, b.event_id as bid, b.ts as bts, b.value as bvalue from events a join events b on a.user_id = b.user_id where "
 COL = ("customer", "lineitem", "supplier")
 SQL = {
+    "wex31": "select distinct s_acctbal as x1, s_suppkey as x2, r.l_partkey as x3, r.l_linenumber as x4, m.most as x7 from supplier join lineitem r on r.l_suppkey = s_suppkey join (select l_suppkey, l_partkey, max(l_quantity) as most from lineitem group by l_suppkey, l_partkey) m on m.l_suppkey = r.l_suppkey and m.l_partkey = r.l_partkey join part on p_partkey = r.l_partkey where s_acctbal - s_suppkey <= r.l_partkey * r.l_linenumber + 2 and least(2 * s_suppkey, m.most) <= p_size and s_suppkey <= p_retailprice",
+    "keyless": "select c_custkey as ck, c_acctbal as cbal, s_suppkey as sk, s_acctbal as sbal from customer, supplier where c_acctbal + 9000 <= s_acctbal",
     "w2": f"with {SUCC_SQL}, {TRI_SQL} select l.x1, l.x2, l.x3, l.w as wl, h1.dst as m, r.x1 as y1, r.x2 as y2, r.x3 as y3, r.w as wr from tri l join succ h1 on h1.src = l.x3 join succ h2 on h2.src = h1.dst join tri r on r.x1 = h2.dst where l.w <= r.w",
     "w4": path_sql(5, W4_EXTRA, "o1 + 6 <= i4 and o3 + 6 <= i6"),
     "w5": path_sql(4, W5_EXTRA, "o1 + 6 <= i4 and o2 + 6 <= i5"),

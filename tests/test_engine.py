@@ -82,7 +82,7 @@ def test_refusals(spark):
         unwind(reduce_query(b, plan), limit=1)
 
 
-@pytest.mark.parametrize("name", ["w3", "w5p", "w6", "w7", "w8", "w9", "w10", "w12", "w13", "w14", "w15", "w16", "w3_reduced", "w5_reduced", "w6_block", "w7_reduced", "w10_reduced", "w14_reduced", "w14a_reduced", "w1_late_filter", "w1_decomposed", "w6_short_only"])
+@pytest.mark.parametrize("name", ["w3", "w5p", "w6", "w7", "w8", "w9", "w10", "w12", "w13", "w14", "w15", "w16", "w3_reduced", "w5_reduced", "w6_block", "w7_reduced", "w10_reduced", "w14_reduced", "w14a_reduced", "w1_late_filter", "w1_decomposed", "w6_short_only", "wex31", "wex31_reduced", "keyless_reduced"])
 def test_workload(spark, name):
     c = duckdb.connect()
     for t in ("nation", "customer", "supplier", "part", "orders", "lineitem", "events"):
@@ -140,7 +140,7 @@ def test_time_limit(spark):
         within(spark, 60, lambda: 1 // 0)
 
 
-@pytest.mark.parametrize("name", ["sql_w7", "sql_distinct", "w6_count", "w16_count", "w14a_count"])
+@pytest.mark.parametrize("name", ["sql_w7", "sql_distinct", "w6_count", "w16_count", "w14a_count", "w6_sum", "short_pair"])
 def test_front_end_and_counts(spark, name):
     check_against_sql(spark, name)
 
