@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import connected_components
-from .shared import release, stage, whole_text
+from .shared import BATCH, release, stage, whole_text
 from .shingles import shingle_sets
 
 WORDS = 5
@@ -392,19 +392,19 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
 def jaccard_components(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per row: doc_id, n_shingles, component_id (smallest id reachable over links)."""
     rows = docs.select(F.col(id_col).alias("doc_id"), whole_text(text_col).alias("text"))
-    about = stage(_about(rows, words, num, den), "join-rows")
+    about = stage(_about(rows, words, num, den), "join-rows", BATCH)
     each = about.where("chunk is null")
     texts = stage(each.groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n")), "join-texts")
     # about k * k / 2 ** 65 of k texts
     clash = frozenset(r.id for r in texts.groupBy(_half(F.col("fp"), 0).alias("id")).agg(F.count(F.lit(1)).alias("k")).where("k > 1").collect())
     low = _half(F.col("fp"), 0)
     texts = texts.withColumn("id", F.when(low.isin(list(clash)), _half(F.col("fp"), 1)).otherwise(low) if clash else low)
-    groups = stage(_groups(_kept(rows, _cell_counts(about), clash, words, num, den)), "join-groups")
+    groups = stage(_groups(_kept(rows, _cell_counts(about), clash, words, num, den)), "join-groups", BATCH)
     slices = groups.where("sliced").select("gid", "least").distinct()
     first = slices.groupBy("gid").agg(F.min("least").alias("a"))
     stars = groups.where("least <> id").select(F.col("least").alias("a"), F.col("id").alias("b")).unionByName(slices.join(first, "gid").where("a <> least").select("a", F.col("least").alias("b")))
     ids = stage(groups.select("id").distinct(), "join-ids")
-    sets = stage(_hash_sets(rows, ids, clash, words), "join-sets")
+    sets = stage(_hash_sets(rows, ids, clash, words), "join-sets", BATCH)
     slim = sets.select("id", "n", "long")
     stars = stage(_near_enough(stars.distinct(), slim, num, den), "join-stars")
     links = stage(_verified(stars, sets, num, den), "join-links")

@@ -8,17 +8,19 @@ from pyspark.sql import functions as F
 from .. import storage
 from ..storage import fresh_path, release, shared_dir
 
-__all__ = ["crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "stage", "table", "whole_text"]
+__all__ = ["BATCH", "crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "stage", "table", "whole_text"]
 
-#: Rows that a Python worker is sent at once while a stage is written: texts may be long.
+#: Rows that a Python worker is sent at once where a stage of a memory-bound job reads whole texts.
 BATCH = 1000
 
 
-def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write df to the shared folder and read it back: it is computed once, later uses share it, lineage ends here and lost executors cost nothing."""
+def stage(df: DataFrame, label: str, batch: int | None = None) -> DataFrame:
+    """Write df to the shared folder and read it back: it is computed once, later uses share it, lineage ends here and lost executors cost nothing. batch: most rows that a Python worker is sent at once."""
+    if batch is None:
+        return storage.stage(df, label)
     conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
     before = conf.get(key)
-    conf.set(key, str(min(BATCH, int(before)) if int(before) > 0 else BATCH))
+    conf.set(key, str(min(batch, int(before)) if int(before) > 0 else batch))
     try:
         return storage.stage(df, label)
     finally:
