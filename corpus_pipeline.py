@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from cmpjoin.llm import bpe_backtrack, mixing, neighbour_vote, parity_join
 from cmpjoin.llm.queries import vocabulary_path
-from cmpjoin.llm.shared import stage, table
+from cmpjoin.llm.shared import BATCH, stage, table
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -54,7 +54,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k, (_, step) in enumerate(STAGES):
         docs = step(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
-            docs = stage(docs.select(*docs.columns), f"pipeline-{k}")
+            docs = stage(docs.select(*docs.columns), f"pipeline-{k}", BATCH)
     return docs
 
 
