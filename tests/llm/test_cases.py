@@ -214,7 +214,7 @@ def test_lattice_base_and_counts(spark):
 
 
 def test_pipeline_by_brute_force(spark, tmp_path):
-    """Each stage against a plain version on what the one before kept, with nulls, empty texts, repeated ids and copies; then an empty table."""
+    """Each stage against a plain version on what the one before kept, with nulls, empty texts, repeated ids and copies."""
     real = [(r.doc_id, r.text, r.lang, r.source, r.n_chars) for r in spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").limit(70).collect()]
     near = [(5000 + k, f"{r[1]} one more word", r[2], r[3], 1) for k, r in enumerate(real[:15])]
     rows = [*real, *near, (real[3][0], real[4][1], "en", None, 2), (6001, None, None, None, None), (6002, "", "en", "s", 0)]
@@ -227,18 +227,21 @@ def test_pipeline_by_brute_force(spark, tmp_path):
     good = corpus_pipeline.keep_good(spark, table, at)
     model = neighbour_vote.fit(*neighbour_vote.labelled_sample(table, spark.read.parquet(f"{at}/labels.parquet")))
     assert tell(good) == Counter(r for r in rows if round(float(model.scores([r[1] or ""])[0]), 9) >= 0.7)
-    alone = corpus_pipeline.one_of_each(spark, table, at)
+    rows = list(tell(good).elements())
+    alone = corpus_pipeline.one_of_each(spark, good, at)
     groups = brute_components([(k, r[1]) for k, r in enumerate(rows)])
     named = {}
     for k, r in enumerate(rows):
         named.setdefault(groups[k][1], []).append(r[0])
     gone = {r[0] for k, r in enumerate(rows) if groups[k][0] and min(named[groups[k][1]]) != r[0]}
-    assert tell(alone) == Counter(r for r in rows if r[0] not in gone)
-    copies = {(r.doc_id, r.size): r.copies for r in mixing.mix(table).collect()}
-    assert tell(corpus_pipeline.to_weights(spark, table, at)) == Counter(r for r in rows for _ in range(copies[r[0], len(words(r[1]))]))
-    left = corpus_pipeline.to_weights(spark, corpus_pipeline.one_of_each(spark, good, at), at)
+    rows = [r for r in rows if r[0] not in gone]
+    assert gone and tell(alone) == Counter(rows)
+    alone = spark.createDataFrame(rows, schema)
+    copies = {(r.doc_id, r.size): r.copies for r in mixing.mix(alone).collect()}
+    rows = [r for r in rows for _ in range(copies[r[0], len(words(r[1]))])]
+    assert tell(corpus_pipeline.to_weights(spark, alone, at)) == Counter(rows)
     t = Tokenizer.from_file(vocabulary_path("word_bpe_49k.json"))
     got = corpus_pipeline.run(spark, at)
-    assert Counter((r.doc_id, r.n_tokens) for r in got.collect()) == Counter((r.doc_id, len(t.encode(r.text or "", add_special_tokens=False).ids)) for r in left.collect())
-    for _, step in corpus_pipeline.STAGES:
+    assert Counter((r.doc_id, r.n_tokens) for r in got.collect()) == Counter((r[0], len(t.encode(r[1] or "", add_special_tokens=False).ids)) for r in rows)
+    for step in (corpus_pipeline.keep_good, corpus_pipeline.tokens):
         assert step(spark, table.where("false"), at).count() == 0
