@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import streaming, workloads
+from . import around, streaming, workloads
 from .engine import count_by
 from .operators.ranges import asof_join, interval_join
 from .plans.baselines import short_pair
@@ -239,8 +239,8 @@ SQL |= {
 
 
 def queries() -> dict:
-    return workloads.queries() | OPERATORS | PUSHED
+    return workloads.queries() | OPERATORS | PUSHED | around.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return workloads.oracle_sql() | SQL | PUSHED_SQL
+    return workloads.oracle_sql() | SQL | PUSHED_SQL | around.SQL

@@ -79,18 +79,21 @@ def _all_short(q: CompQuery, keys: list[str]) -> tuple[JoinTree, str, tuple[Live
     return None
 
 
-def count_by(q: CompQuery, keys: list[str], name: str = "n", mode: str = "auto", value: str | None = None) -> DataFrame:
-    """Answers of a full query per key, or the sum of value, an expression over one relation, over them. Where all comparisons are short and one relation has the keys, the other relations are summed into it one
+def count_by(q: CompQuery, keys: list[str], name: str = "n", mode: str = "auto", value: str | None = None, kind: str = "sum") -> DataFrame:
+    """Answers of a full query per key, or the sum, min or max of value, an expression over one relation, over them. Keys whose values are all null are left out of a min or max. Where all comparisons are short and one relation has the keys, the other relations are summed into it one
     after another and no answer is ever listed; otherwise answers are listed and counted."""
-    parts = []
+    if kind not in ("sum", "min", "max") or (value is None and kind != "sum"):
+        raise ValueError(f"unknown aggregate {kind} of {value}")
+    parts, over = [], getattr(F, kind)
     for branch in split_unequal(q):
         b = drop_self(branch.validate())
         found = _all_short(b, keys) if b.full else None
         if found is None:
-            parts.append(evaluate(branch, mode).groupBy(*keys).agg((F.count(F.lit(1)) if value is None else F.sum(F.expr(value))).alias(name)))
+            listed = evaluate(branch, mode).groupBy(*keys).agg((F.count(F.lit(1)) if value is None else over(F.expr(value))).alias(name))
+            parts.append(listed if kind == "sum" else listed.where(F.col(name).isNotNull()))
             continue
         t, home, live = found
-        # a row weighs the sum over the answers that it stands for; value comes in with the relation that has it
+        # a row weighs the sum, or the extremum, over the answers that it stands for; value comes in with the relation that has it
         home_of_value = homes(b, value)[0] if value is not None else None
         now = {r.name: filtered(b, r.name).withColumn("__w", F.expr(value) if r.name == home_of_value else F.lit(1).cast("bigint")) for r in b.relations}
         while len(t.nodes) > 1:
@@ -102,10 +105,16 @@ def count_by(q: CompQuery, keys: list[str], name: str = "n", mode: str = "auto",
             probes, _ = keyed(now[parent], z if z != ["__one"] else [])
             points, probes, conditions = sided(points, probes, leaf, mine)
             points = points.select(*z, *(c.point for c in conditions), F.col("__w").alias("__t"))
-            summed = dominance_agg(points, probes, z, conditions, "sum", "__t", "__f")
-            now[parent] = summed.select(*b.relation(parent).vars, (F.col("__w") * F.col("__f")).alias("__w"))
+            summed = dominance_agg(points, probes, z, conditions, kind, "__t", "__f")
+            if kind == "sum":
+                w = F.col("__w") * F.col("__f")
+            else:
+                w = F.col("__f" if leaf == home_of_value else "__w")
+                home_of_value = parent if leaf == home_of_value else home_of_value
+            now[parent] = summed.select(*b.relation(parent).vars, w.alias("__w"))
             t, live = t.without(leaf), tuple(c for c in live if c not in mine)
-        parts.append(now[home].groupBy(*keys).agg(F.sum("__w").alias(name)))
+        found = now[home].groupBy(*keys).agg(over("__w").alias(name))
+        parts.append(found if kind == "sum" else found.where(F.col(name).isNotNull()))
     if len(parts) == 1:
         return parts[0]
-    return reduce(DataFrame.unionByName, parts).groupBy(*keys).agg(F.sum(name).alias(name))
+    return reduce(DataFrame.unionByName, parts).groupBy(*keys).agg(over(name).alias(name))

@@ -251,3 +251,21 @@ def asof_join(left: DataFrame, right: DataFrame, z: list[str], at: str, seen: st
     found = running_agg(points, left, z, Condition("__pt", at, strict=strict), "max", "__val", "__hit", keep_empty=True)
     out = found.unionByName(lost, allowMissingColumns=True)
     return out.select(*left.columns, *(F.col(f"__hit.r.{x}").alias(prefix + x) for x in rest))
+
+
+def _helped(left: DataFrame, right: DataFrame, z: list[str], c: Condition) -> tuple[DataFrame, Column]:
+    """left with the one value of each key of right that decides c: the least point, or the greatest where points lie above."""
+    best = (F.max if c.above else F.min)(c.point)
+    return left.join(right.groupBy(*z).agg(best.alias("__h")).where("__h is not null"), z, "left"), c.holds(F.col("__h"), F.col(c.bound))
+
+
+def cmp_semi(left: DataFrame, right: DataFrame, z: list[str], c: Condition) -> DataFrame:
+    """Rows of left that have a row of right with their key that satisfies c: points are of right, bounds of left."""
+    rows, holds = _helped(left, right, z, c)
+    return rows.where(holds).select(*left.columns)
+
+
+def cmp_anti(left: DataFrame, right: DataFrame, z: list[str], c: Condition) -> DataFrame:
+    """Rows of left that have none; null keys and bounds match nothing, so their rows are kept."""
+    rows, holds = _helped(left, right, z, c)
+    return rows.where(~F.coalesce(holds, F.lit(False))).select(*left.columns)

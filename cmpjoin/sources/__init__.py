@@ -48,3 +48,17 @@ def write_bucketed(df: DataFrame, name: str, by: list[str], buckets: int) -> Non
 def drain(df: DataFrame) -> None:
     """Compute everything, keep nothing: for timing."""
     df.write.format("noop").mode("overwrite").save()
+
+
+#: Bytes of a side, as the optimizer knows them, up to which it may be sent to every executor.
+BROADCAST = 64 << 20
+
+
+def equi_join(left: DataFrame, right: DataFrame, on: list[str], strategy: str = "auto", how: str = "inner") -> DataFrame:
+    """An equality join by auto, merge, shuffle_hash or broadcast. A right side that is larger than BROADCAST, or of unknown size, is merged instead of sent."""
+    if strategy == "broadcast":
+        size = int(str(right._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+        strategy = "broadcast" if size <= BROADCAST else "merge"
+    elif strategy not in ("auto", "merge", "shuffle_hash"):
+        raise ValueError(f"unknown strategy {strategy}")
+    return left.join(right if strategy == "auto" else right.hint(strategy), on, how)

@@ -5,6 +5,9 @@ Long comparisons are out of scope here: the helper of a removed leaf would have
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,13 +55,65 @@ def run_available(stream: DataFrame, mode: str = "append", label: str = "stream"
     """Run over all that is there now and return what was written. In complete mode the last batch replaces those before it."""
     spark = stream.sparkSession
     at, notes = fresh_path(spark, label), fresh_path(spark, label + "-notes")
+    _run(stream, mode, at, notes)
+    return spark.read.schema(stream.schema).parquet(at)
+
+
+def _run(stream: DataFrame, mode: str, at: str, notes: str):
     w = stream.writeStream.outputMode(mode).option("checkpointLocation", notes).trigger(availableNow=True)
     if mode == "complete":
         w = w.foreachBatch(lambda df, number: df.write.mode("overwrite").parquet(at))
     else:
         w = w.format("parquet").option("path", at)
-    w.start().awaitTermination()
-    return spark.read.schema(stream.schema).parquet(at)
+    running = w.start()
+    running.awaitTermination()
+    return running
+
+
+def run_updates(stream: DataFrame, keys: list[str], label: str = "updates") -> DataFrame:
+    """Run a stream that gives a new row for a key whenever it changes, and return the last row of each key. A batch that is run again replaces what it wrote."""
+    spark = stream.sparkSession
+    at, notes = fresh_path(spark, label), fresh_path(spark, label + "-notes")
+    spark.createDataFrame([], stream.schema).withColumn("__batch", F.lit(-1).cast("bigint")).write.parquet(f"{at}/empty")
+
+    def keep(df: DataFrame, number: int) -> None:
+        df.withColumn("__batch", F.lit(number).cast("bigint")).write.mode("overwrite").parquet(f"{at}/{number}")
+
+    stream.writeStream.outputMode("update").option("checkpointLocation", notes).trigger(availableNow=True).foreachBatch(keep).start().awaitTermination()
+    rest = [c for c in stream.columns if c not in keys]
+    seen = spark.read.option("recursiveFileLookup", "true").schema(stream.withColumn("__batch", F.lit(0).cast("bigint")).schema).parquet(at)
+    return seen.groupBy(*keys).agg(F.max_by(F.struct(*rest), "__batch").alias("__r")).select(*keys, "__r.*")
+
+
+def deliveries(parts: list[DataFrame], time: str, late: str, step: Callable[[DataFrame], DataFrame], label: str = "deliveries") -> tuple[DataFrame, int]:
+    """Static tables that arrive one after another, taken in by one stream in append mode with a watermark that holds from each delivery to the next. Gives what was finished, and how many rows came too late."""
+    spark = parts[0].sparkSession
+    inbox, at, notes = (fresh_path(spark, f"{label}-{x}") for x in ("inbox", "out", "notes"))
+    dropped = 0
+    for k, part in enumerate(parts):
+        part.write.parquet(f"{inbox}/{k}")
+        rows = spark.readStream.schema(part.schema).parquet(f"{inbox}/*")
+        stream = step(rows.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late))
+        running = _run(stream, "append", at, notes)
+        dropped += sum(int(o["numRowsDroppedByWatermark"]) for p in running.recentProgress for o in p["stateOperators"])
+    return spark.read.schema(stream.schema).parquet(at), dropped
+
+
+def tallied(stream: DataFrame, key: str, value: str) -> DataFrame:
+    """State of our own per key, for folds that no built-in aggregate says: how many values there were, and the two greatest. The two greatest are merged frame by frame, so a hot key holds one frame."""
+    ident = stream.schema[key].dataType.simpleString()
+
+    def step(at, frames, state):
+        n, first, second = state.get if state.exists else (0, None, None)
+        for frame in frames:
+            top = frame[value].nlargest(2).tolist()
+            best = sorted([x for x in (first, second, *top) if x is not None], reverse=True)
+            first, second = [*best, None, None][:2]
+            n += int(frame[value].count())
+        state.update((n, first, second))
+        yield pd.DataFrame({key: [at[0]], "n": [n], "most": pd.Series([first], dtype="float64"), "next": pd.Series([second], dtype="float64")})
+
+    return stream.groupBy(key).applyInPandasWithState(step, f"{key} {ident}, n bigint, most double, next double", "n bigint, most double, next double", "update", "NoTimeout")
 
 
-__all__ = ["against_helper", "matched", "once", "replay", "run_available", "running_extremum", "sessions", "tumbling"]
+__all__ = ["against_helper", "deliveries", "matched", "once", "replay", "run_available", "run_updates", "running_extremum", "sessions", "tallied", "tumbling"]
