@@ -23,7 +23,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .shared import whole_text
+from .shared import slim, whole_text
 
 #: Words whose ids a worker keeps in each of two generations: when the young one is full it becomes the old one, and what was old and not used again goes.
 CACHE_WORDS = 250_000
@@ -202,6 +202,11 @@ class BacktrackingBPE:
                 out.append(ids)
         return out
 
+    def forget(self) -> None:
+        """Empty what only saves time: words and pairs seen so far."""
+        self.young, self.old = {}, {}
+        self.pairs.known.clear()
+
     def encode(self, text: str) -> np.ndarray:
         return np.fromiter(chain.from_iterable(self.pieces(text)), np.int32)
 
@@ -261,4 +266,4 @@ def encode_decode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col:
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
     schema = f"doc_id {ident.simpleString()}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + (", ids array<int>" if keep_ids else "")
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(slim(run, lambda: encoder(path).forget()), schema)

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import crc_of_id, whole_text
+from .shared import crc_of_id, slim, whole_text
 
 SAMPLE = 1500
 FEATURES = 4096
@@ -159,7 +159,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, per_label: int = SAMPLE,
             bags = [zlib.compress(np.minimum(counts(t, features), 65535).astype(np.uint16).tobytes()) for t in texts]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(bags, pa.binary()), pa.array([shape(t).tobytes() for t in texts], pa.binary())], names=["doc_id", "label", "bag", "shape"])
 
-    got = one.mapInArrow(run, "doc_id string, label int, bag binary, shape binary").collect()
+    got = one.mapInArrow(slim(run), "doc_id string, label int, bag binary, shape binary").collect()
     got.sort(key=lambda r: (len(r.doc_id or ""), r.doc_id or "", r.label))
     if not got:
         return np.zeros((0, features), np.float32), np.zeros((0, SHAPES), np.float32), [], shares
@@ -179,7 +179,7 @@ def score_with(docs: DataFrame, model: Model, threshold: float = THRESHOLD, id_c
             score = np.clip(model.scores([t.as_py() for t in batch.column(2)]), 0.0, 1.0) if batch.num_rows else np.empty(0)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(score, pa.float64()), pa.array((score >= threshold).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
-    return rows.mapInArrow(run, f"doc_id {ident}, held_out boolean, score double, predicted int")
+    return rows.mapInArrow(slim(run), f"doc_id {ident}, held_out boolean, score double, predicted int")
 
 
 def accepted(docs: DataFrame, model: Model, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
@@ -194,7 +194,7 @@ def accepted(docs: DataFrame, model: Model, threshold: float = THRESHOLD, text_c
                 score = np.clip(model.scores([t.as_py() or "" for t in batch.column(at)]), 0.0, 1.0)
                 yield batch.filter(pa.array(score >= threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(slim(run), docs.schema)
 
 
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import connected_components
-from .shared import BATCH, release, stage, whole_text
+from .shared import BATCH, release, slim, stage, whole_text
 from .shingles import shingle_sets
 
 WORDS = 5
@@ -184,7 +184,7 @@ def _about(rows: DataFrame, words: int, num: int, den: int) -> DataFrame:
 
     room, wide = CELLS, min(CELLS, CELLS_A_ROW)
     names = ["doc_id", "fp", "n", "chunk", "cells"]
-    return rows.mapInArrow(run, f"doc_id {ident}, fp binary, n bigint, chunk int, cells binary")
+    return rows.mapInArrow(slim(run), f"doc_id {ident}, fp binary, n bigint, chunk int, cells binary")
 
 
 def _cell_counts(about: DataFrame) -> np.ndarray:
@@ -200,7 +200,7 @@ def _cell_counts(about: DataFrame) -> np.ndarray:
 
     every = np.zeros(CELLS, np.int64)
     wide = min(CELLS, CELLS_A_ROW)
-    for r in about.where("chunk is not null").select("chunk", "cells").repartition("chunk").mapInArrow(run, "chunk int, cells binary").collect():  # CELLS counts
+    for r in about.where("chunk is not null").select("chunk", "cells").repartition("chunk").mapInArrow(slim(run), "chunk int, cells binary").collect():  # CELLS counts
         every[r.chunk * wide : (r.chunk + 1) * wide] += np.frombuffer(r.cells, np.int64)
     return every
 
@@ -258,7 +258,7 @@ def _kept(rows: DataFrame, count: np.ndarray, clash: frozenset, words: int, num:
                     sub = np.where(s > 1, (sig ^ (mine + np.uint64(1)) * np.uint64(0xD6E8FEB86659FD93)) * np.uint64(0x9E3779B97F4A7C15), sig)
                 yield pa.RecordBatch.from_arrays([pa.array(sub.view(np.int64)), pa.array(who), root], names=["sub", "id", "root"])
 
-    return rows.select("text").mapInArrow(run, "sub bigint, id bigint, root bigint")
+    return rows.select("text").mapInArrow(slim(run), "sub bigint, id bigint, root bigint")
 
 
 def _groups(kept: DataFrame) -> DataFrame:
@@ -294,7 +294,7 @@ def _groups(kept: DataFrame) -> DataFrame:
             if out.any():
                 yield pa.RecordBatch.from_arrays([pa.array(np.where(whole, sub, root)[out]), pa.array(least[out]), pa.array(ids[out]), pa.array(~whole[out])], names=["gid", "least", "id", "sliced"])
 
-    return kept.repartition("sub").sortWithinPartitions("sub", "id").mapInArrow(run, "gid bigint, least bigint, id bigint, sliced boolean")
+    return kept.repartition("sub").sortWithinPartitions("sub", "id").mapInArrow(slim(run), "gid bigint, least bigint, id bigint, sliced boolean")
 
 
 def _hash_sets(rows: DataFrame, ids: DataFrame, clash: frozenset, words: int) -> DataFrame:
@@ -330,7 +330,7 @@ def _hash_sets(rows: DataFrame, ids: DataFrame, clash: frozenset, words: int) ->
                     cols = [pa.array(found[some]), pa.array([len(s) for s in sets], pa.int64()), *(pa.array(x, pa.list_(pa.int64())) for x in lists)]
                     yield pa.RecordBatch.from_arrays(cols, names=["id", "n", "sketch", "long", "hashes"])
 
-    return rows.select("text").mapInArrow(run, "id bigint, n bigint, sketch array<bigint>, long array<bigint>, hashes array<bigint>").dropDuplicates(["id"])
+    return rows.select("text").mapInArrow(slim(run), "id bigint, n bigint, sketch array<bigint>, long array<bigint>, hashes array<bigint>").dropDuplicates(["id"])
 
 
 def _may_link(num: int, den: int, long: bool = False) -> Column:

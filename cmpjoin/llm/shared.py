@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+import ctypes
+from collections.abc import Callable
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import storage
 from ..storage import fresh_path, release, shared_dir
 
-__all__ = ["BATCH", "crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "stage", "table", "whole_text"]
+__all__ = ["BATCH", "crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "slim", "stage", "table", "whole_text"]
 
 #: Rows that a Python worker is sent at once where a stage of a memory-bound job reads whole texts.
 BATCH = 1000
@@ -42,3 +46,21 @@ def crc_of_id(column: str = "doc_id"):
 
 def whole_text(column: str = "text"):
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
+
+
+def slim(run: Callable, forget: Callable | None = None) -> Callable:
+    """run, a function over Arrow batches, with what it no longer needs given back to the system at a task's end: idle Python workers live on beside those of later stages. forget: clears what run keeps between tasks."""
+
+    def over(batches):
+        try:
+            yield from run(batches)
+        finally:
+            if forget is not None:
+                forget()
+            pa.default_memory_pool().release_unused()
+            # only the C library of Linux has it
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim is not None:
+                trim(0)
+
+    return over
