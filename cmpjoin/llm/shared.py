@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import ctypes
 from collections.abc import Callable
+from contextlib import contextmanager
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -12,23 +13,30 @@ from pyspark.sql import functions as F
 from .. import storage
 from ..storage import fresh_path, release, shared_dir
 
-__all__ = ["BATCH", "crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "slim", "stage", "table", "whole_text"]
+__all__ = ["BATCH", "batches_of", "crc_of_id", "fresh_path", "partitions", "release", "shared_dir", "slim", "stage", "table", "whole_text"]
 
 #: Rows that a Python worker is sent at once where a stage of a memory-bound job reads whole texts.
 BATCH = 1000
 
 
-def stage(df: DataFrame, label: str, batch: int | None = None) -> DataFrame:
-    """Write df to the shared folder and read it back: it is computed once, later uses share it, lineage ends here and lost executors cost nothing. batch: most rows that a Python worker is sent at once."""
-    if batch is None:
-        return storage.stage(df, label)
-    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = conf.get(key)
-    conf.set(key, str(min(batch, int(before)) if int(before) > 0 else batch))
+@contextmanager
+def batches_of(spark: SparkSession, rows: int):
+    """Within it Python workers are sent at most so many rows at once."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(min(rows, int(before)) if int(before) > 0 else rows))
     try:
-        return storage.stage(df, label)
+        yield
     finally:
-        conf.set(key, before)
+        spark.conf.set(key, before)
+
+
+def stage(df: DataFrame, label: str, batch: int | None = None, group_bytes: int | None = None) -> DataFrame:
+    """Write df to the shared folder and read it back: it is computed once, later uses share it, lineage ends here and lost executors cost nothing. batch: most rows that a Python worker is sent at once. group_bytes: as in storage."""
+    if batch is None:
+        return storage.stage(df, label, group_bytes)
+    with batches_of(df.sparkSession, batch):
+        return storage.stage(df, label, group_bytes)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -193,6 +193,42 @@ def test_lattice_fits_all_words(spark, monkeypatch):
     assert np.abs(got[0].logp - want.logp).max() < 1e-6
 
 
+def test_lattice_shares_common_beginnings():
+    """Each common beginning is summed once, and tries give what log space gives word by word: with unknown characters, closing marks, repeated, long and improbable words."""
+    path = vocabulary_path("piece_bpe_32k.model")
+    texts = sorted([f"international{a}{b}" for a in "abcdefgh" for b in "xyz"] + ["a", "a.", "a,", "ab.!", "...", "a", "漢字é", "\U0001f600\U0001f600,", "z\u0378" * 90, "q" * 300, "\u0378" * 200 + "."])
+    stem_c = np.array([7 if subword_lattice.stem_of(w) and len(w) != 4 else 0 for w in texts])
+    lattice, shares = subword_lattice.start(path), subword_lattice.log_shares(stem_c, 100)
+    trie, ends, marks = subword_lattice.Trie.of(lattice.pieces, texts, stem_c > 0)
+    use, rest = lattice.expected_by_trie(trie, ends, marks, stem_c / 100)
+    assert 0 < len(rest) < 5
+    assert np.allclose(use + lattice.expected([texts[k] for k in rest], shares[rest]), lattice.expected(texts, shares), rtol=1e-9, atol=1e-12)
+    back = texts[::-1]
+    assert np.allclose(lattice.log_likelihood(back, shares[::-1]), lattice._in_log_space(back, shares[::-1]), rtol=1e-12)
+    alike = texts[texts.index("internationalax") : texts.index("internationalax") + 24]
+    one = len(subword_lattice.Trie.of(lattice.pieces, alike[:1], np.zeros(1, bool))[0].src)
+    assert len(subword_lattice.Trie.of(lattice.pieces, alike, np.zeros(24, bool))[0].src) < 4 * one
+
+
+def test_lattice_words_and_parts(spark, monkeypatch):
+    """Words are counted as split by ASCII white space alone, and small tries and parts give the same scores."""
+    odd = ["A b\x0bB\x0c\x1cb \x85É é\u2003x", " a\t\r\nb  ", "", "\x0b", "ÀB àb. àb", "a. b, b, Q\u0378" * 30, "a"]
+    rows = [(k, t) for k, t in enumerate(odd * 5)]
+    count = {}
+    for _, t in rows:
+        for w in words(t):
+            count[w] = count.get(w, 0) + 1
+    assert {r.word: r.c for r in subword_lattice.word_counts(docs(spark, rows)).collect()} == count
+    path = vocabulary_path("piece_bpe_32k.model")
+    want = {r.doc_id: r for r in subword_lattice.score(docs(spark, rows), path).collect()}
+    for name, size in (("BLOCK", 2), ("PART", 2), ("FITTED", 3)):
+        monkeypatch.setattr(subword_lattice, name, size)
+    got = {r.doc_id: r for r in subword_lattice.score(docs(spark, rows), path).collect()}
+    assert got.keys() == want.keys() == {k for k, _ in rows}
+    for i, r in want.items():
+        assert got[i].n_tokens == len(words(rows[i][1])) + 1 and got[i].n_known == r.n_known and abs(got[i].score - r.score) < 1e-6
+
+
 @pytest.mark.xfail(reason="open: on small tables held-out texts score below the base, which counts every unseen word as one and the same token; figures in the README")
 def test_lattice_beats_base(spark):
     got = subword_lattice.score(spark.read.parquet(f"{SF}/documents.parquet"), vocabulary_path("piece_bpe_32k.model")).where("held_out")
